@@ -7,12 +7,12 @@ whole surroundings of an anchor (all strings that hold it) are equal too, they a
 they stand. The other surroundings of a shared anchor, one text for each different one, go to
 blocks of bounded size.
 
-In a block the texts are joined, suffixes are sorted to the threshold and the transform's backward
-steps are followed breadth-first: boundaries between suffix intervals of prefix length l give, one
-step back, those of length l + 1, so common prefix lengths are settled in increasing order.
-Expansion stops at ``LENGTH``; what then still is one interval is a repeated string. An anchor with
-very many different surroundings is not brought into one task: its strings are hashed and
-compared by a group-by (``MOST_WAYS``).
+In a block the suffixes that start at an anchor are sorted, and the Burrows-Wheeler transform of
+the texts is followed from there column by column: each backward step lengthens all intervals by a
+byte, breadth-first, and common prefixes grow from the ones before. Suffixes alone in their
+interval are dropped, and expansion stops at ``LENGTH``: what then shares an interval is a repeated
+string. An anchor with very many different surroundings is not brought into one task: its strings
+are hashed and compared by a group-by (``MOST_WAYS``).
 """
 
 from __future__ import annotations
@@ -30,8 +30,8 @@ from netdist.llm.hashes import Intervals, chunks, window_min
 LENGTH, GRAM = 200, 32
 REACH = LENGTH - GRAM
 #: Different surroundings of one anchor that go to one task.
-MOST_WAYS = 20_000
-BYTES_AT_ONCE, BLOCK_BYTES = 1_000_000, 1_000_000
+MOST_WAYS = 200_000
+BYTES_AT_ONCE, TEXTS_AT_ONCE = 1_000_000, 50_000
 
 
 def anchor_positions(x: np.ndarray, doc: np.ndarray, grams: np.ndarray) -> np.ndarray:
@@ -80,114 +80,83 @@ def _cut_rows(batches):
         yield pa.RecordBatch.from_arrays([pa.array(out[k], t) for k, t in zip(out, (pa.int64(), pa.int32(), pa.int64(), pa.bool_(), pa.int32(), pa.int32(), pa.binary()))], names=list(out))
 
 
-def suffix_order(text: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray]:
-    """Suffixes of text sorted by their first ``most`` or more symbols, by doubling; and their ranks."""
-    n = len(text)
-    rank = np.unique(text, return_inverse=True)[1].astype(np.int64)
-    span = 1
-    while span < most and rank.max() < n - 1:
-        second = np.zeros(n, np.int64)
-        second[: n - span] = rank[span:] + 1 if span < n else 0
-        pair = rank * (n + 1) + second
-        order = np.argsort(pair, kind="stable")
-        rank = np.empty(n, np.int64)
-        rank[order] = np.concatenate(([0], np.cumsum(pair[order][1:] != pair[order][:-1])))
-        span *= 2
-    order = np.argsort(rank, kind="stable")
-    return order, rank
-
-
-def expand_intervals(text: np.ndarray, threshold: int) -> tuple[np.ndarray, np.ndarray]:
-    """Suffix order of text and, for each place in it, whether a new interval of length ``threshold`` starts.
-
-    text ends in a symbol that occurs once. With order sa, the transform is text[sa - 1] and its
-    backward step takes a suffix to the one that is a symbol longer. Two neighbours in the order
-    share l + 1 symbols if they share the first one and no boundary of length l lies between the
-    suffixes that follow it. Places settle at increasing l and leave the frontier.
-    """
-    n = len(text)
-    sa, _ = suffix_order(text, threshold)
-    place = np.empty(n, np.int64)
-    place[sa] = np.arange(n)
-    after = place[(sa + 1) % n]  # the place of the suffix one symbol shorter: a backward step undone
-    head = text[sa]
-    boundary = np.concatenate(([True], head[1:] != head[:-1]))
-    frontier = np.flatnonzero(~boundary)
-    for _ in range(1, threshold):
-        if not len(frontier):
-            break
-        count = np.cumsum(boundary, dtype=np.int32)
-        a, b = after[frontier - 1], after[frontier]
-        # equal heads keep the order of what follows, but for suffixes equal beyond the sorted length
-        settled = count[np.maximum(a, b)] > count[np.minimum(a, b)]
-        boundary[frontier[settled]] = True
-        frontier = frontier[~settled]
-    return sa, boundary
-
-
-def repeated_starts(texts: list[bytes], shifts: list[int], groups: np.ndarray) -> list[np.ndarray]:
-    """For each text, offsets of its LENGTH-byte strings that another text of its group has at the same distance from the anchor."""
-    sizes = np.array([len(t) for t in texts])
-    owner = np.repeat(np.arange(len(texts)), sizes + 1)
-    begin = np.concatenate(([0], np.cumsum(sizes + 1)[:-1]))
-    text = np.frombuffer(b"\0".join(texts) + b"\0", np.uint8).astype(np.int64) + len(texts)
-    ends = begin + sizes
-    text[ends] = np.arange(len(texts))[::-1]  # a different end sign for each text, so nothing runs across
-    sa, boundary = expand_intervals(text, LENGTH)
-    name = np.empty(len(text), np.int64)
-    name[sa] = np.cumsum(boundary)
-    offset = np.arange(len(text)) - begin[owner]
-    at = np.flatnonzero(offset <= sizes[owner] - LENGTH)
-    own = owner[at]
-    key = np.stack([name[at], np.asarray(groups)[own], offset[at] - np.asarray(shifts)[own]], axis=1)
-    _, inverse, count = np.unique(key, axis=0, return_inverse=True, return_counts=True)
-    hit = at[count[inverse.reshape(-1)] > 1]
-    return np.split(offset[hit], np.searchsorted(owner[hit], np.arange(1, len(texts))))
-
-
-def _spans(starts: np.ndarray) -> list[tuple[int, int]]:
-    """Covered byte ranges of sorted string starts."""
-    if not len(starts):
-        return []
-    cut = np.flatnonzero(np.diff(starts) > LENGTH)
-    return list(zip(starts[np.concatenate(([0], cut + 1))].tolist(), (starts[np.concatenate((cut, [len(starts) - 1]))] + LENGTH).tolist()))
-
-
-def _related(texts: list[bytes], shifts: list[int], groups: list[int]) -> list[int]:
-    """Texts that agree with another of their group on a half string to either side of the anchor.
-
-    A string that holds the anchor has at least half its other bytes on one side.
+def _matrix(parts: list[bytes], width: int) -> tuple[np.ndarray, np.ndarray]:
+    """Byte strings as rows of a zero-padded matrix, and their lengths."""
+    rows = np.frombuffer(b"".join(p.ljust(width, b"\0") for p in parts), np.uint8).reshape(len(parts), width)
+    return rows, np.fromiter(map(len, parts), np.int64, len(parts))
+
+
+def expand_intervals(left: list[bytes], right: list[bytes], group: np.ndarray, length: int = REACH):
+    """For texts of one group that meet at an anchor: how far repeated strings start before it.
+
+    left holds each text's bytes before the anchor, nearest first; right those after it. Returns
+    (least, most): over the l in 0..length for which another text of the group has the same l
+    bytes before and the same length - l bytes after, or least > most where there is none.
+
+    Suffixes that start at the anchor are sorted. Then the transform of each column, the byte
+    before every suffix in sorted order, takes all intervals one byte to the left at once: a
+    stable sort by that byte is the order of the longer suffixes, and the prefix two neighbours
+    share is one longer than the least along the way between them. Suffixes alone in their
+    interval leave the frontier; expansion ends when intervals of the full length are known.
     """
-    half, h = REACH // 2, xxhash.xxh3_64_intdigest
-    sides: dict[tuple[int, int, int], list[int]] = {}
-    for i, (t, s, g) in enumerate(zip(texts, shifts, groups)):
-        if s >= half:
-            sides.setdefault((g, 0, h(t[s - half : s])), []).append(i)
-        if len(t) - s - GRAM >= half:
-            sides.setdefault((g, 1, h(t[s + GRAM : s + GRAM + half])), []).append(i)
-    return sorted({i for x in sides.values() if len(x) > 1 for i in x})
+    n = len(right)
+    least, most = np.full(n, length + 1), np.full(n, -1)
+    after, after_n = _matrix(right, length)
+    before, before_n = _matrix(left, length)
+    order = np.argsort(np.ascontiguousarray(after).view(f"S{length}").reshape(-1), kind="stable")
+    order = order[np.argsort(group[order], kind="stable")]
+    same = after[order[1:]] == after[order[:-1]]
+    shared = np.where(same.all(axis=1), length, same.argmin(axis=1))
+    shared = np.minimum(shared, np.minimum(after_n[order[1:]], after_n[order[:-1]]))
+    shared = np.where(group[order[1:]] == group[order[:-1]], shared, -1)
+    # shared[i]: prefix common to places i - 1 and i beyond the anchor; -1 between intervals
+    shared = np.concatenate(([-1], shared))
+    for step in range(length + 1):
+        if step:
+            held = before_n[order] >= step
+            byte = before[order, step - 1].astype(np.int64)
+            interval = np.cumsum(shared < 0)
+            key = np.where(held, interval * 256 + byte, -1)
+            turn = np.argsort(key, kind="stable")
+            turn = turn[np.searchsorted(key[turn], 0) :]
+            if not len(turn):
+                break
+            a, b = turn[:-1], turn[1:]
+            alike = key[a] == key[b]
+            # least shared prefix on the way from a to b, for neighbours of one longer interval
+            new = np.full(len(turn), -1)
+            if alike.any():
+                near = np.flatnonzero(alike)
+                ends = np.stack([a[near] + 1, b[near] + 1], axis=1).reshape(-1)
+                new[near + 1] = np.minimum.reduceat(np.append(shared, 0), ends)[::2]
+            order, shared = order[turn], new
+        full = shared + step >= length
+        full &= shared >= 0
+        hit = order[full | np.append(full[1:], False)]
+        least[hit] = np.minimum(least[hit], step)
+        most[hit] = step
+        if not step % 8:
+            # the frontier: suffixes that share their interval with another one
+            alone = (shared < 0) & np.append(shared[1:] < 0, True)
+            order, shared = order[~alone], shared[~alone]
+            if not len(order):
+                break
+    return least, most
 
 
 def _judge(group: pa.Table) -> pa.Table:
     group = group.sort_by("g")
-    texts, shifts, groups = group.column("bytes").to_pylist(), group.column("shift").to_pylist(), group.column("g").to_pylist()
-    keep = _related(texts, shifts, groups)
-    out: list[tuple[int, int, int]] = []
-    first = 0
-    total = 0
-    for k, i in enumerate(keep + [-1]):
-        # a block ends between anchors
-        if i < 0 or total >= BLOCK_BYTES and k > first and groups[i] != groups[keep[k - 1]]:
-            block = keep[first:k]
-            if len(block) > 1:
-                found = repeated_starts([texts[j] for j in block], [shifts[j] for j in block], np.unique([groups[j] for j in block], return_inverse=True)[1])
-                out += [(j, a - shifts[j], b - shifts[j]) for j, s in zip(block, found) for a, b in _spans(s)]
-            first, total = k, 0
-        if i >= 0:
-            total += len(texts[i])
-    rows = np.array([x[0] for x in out], np.int64)
-    at = group.column("at").to_numpy()
-    return pa.table({"doc_id": group.column("doc_id").take(pa.array(rows)), "key": group.column("key").take(pa.array(rows)), "a": pa.array([int(at[j]) + a for j, a, _ in out], pa.int32()), "b": pa.array([int(at[j]) + b for j, _, b in out], pa.int32())})
+    texts, shifts = group.column("bytes").to_pylist(), group.column("shift").to_pylist()
+    at, names = group.column("at").to_numpy().astype(np.int64), group.column("g").to_numpy()
+    low, high = np.zeros(len(texts), np.int64), np.full(len(texts), -1)
+    starts = np.flatnonzero(np.concatenate(([True], names[1:] != names[:-1])))
+    for part in chunks(np.diff(np.append(starts, len(names))).tolist(), TEXTS_AT_ONCE):
+        a, b = starts[part.start], starts[part.stop] if part.stop < len(starts) else len(names)
+        some = list(zip(texts[a:b], shifts[a:b]))
+        low[a:b], high[a:b] = expand_intervals([t[:s][::-1] for t, s in some], [t[s + GRAM :] for t, s in some], names[a:b])
+    hit = np.flatnonzero(low <= high)
+    take = pa.array(hit)
+    return pa.table({"doc_id": group.column("doc_id").take(take), "key": group.column("key").take(take), "a": pa.array((at - high)[hit].astype(np.int32)), "b": pa.array((at - low + LENGTH)[hit].astype(np.int32))})
 
 
 def _string_rows(batches):
