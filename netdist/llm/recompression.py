@@ -8,11 +8,11 @@ interval: the words that force it to be a symbol, whatever stands around them. A
 ``WINDOW`` words therefore holds the same determined symbols wherever it occurs, and the one of
 least rank among those of the highest usable level is its anchor.
 
-Spark then works on anchors, about one for six words: a first group-by finds the anchors that two
-documents share. Equal surroundings of an anchor (all windows around it) settle most of them; the
-windows of the rest are compared one by one, hash against hash of 13 words. Everything is a
-pre-aggregated group-by and a join whose large side Spark may split, so a passage that a third of
-the documents share has no task of its own.
+Spark then works on anchors, about one for five words: those that two documents share are found by
+one exchange on the anchor's name. Equal surroundings of an anchor (all windows around it) settle
+most of them; the windows of the rest are compared one by one, hash against hash of 13 words. An
+anchor of a passage that very many documents share is dealt by document as well, and is judged by
+pre-aggregated group-bys and joins whose large side Spark may split, so it has no task of its own.
 """
 
 from __future__ import annotations
@@ -22,7 +22,7 @@ import hashlib
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from netdist.llm.common import stored, table
 from netdist.llm.hashes import Intervals, chunks, mix
@@ -30,7 +30,10 @@ from netdist.llm.hashes import Intervals, chunks, mix
 WINDOW, ROUNDS = 13, 1
 #: Words handled together: bounds a worker's arrays.
 WORDS_AT_ONCE = 250_000
+#: An anchor met HOT times in one document of SAMPLE is dealt over many tasks.
+SAMPLE, HOT, MOST_HOT = 64, 64, 100_000
 _FAR = np.int64(1) << 40
+_ANCHOR = "doc_id long, key int, g long, c long, at int"
 
 
 def _runs(sym: dict, n_round: int) -> dict:
@@ -167,20 +170,38 @@ def _kept_rows(batches):
         yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.string()))], names=["doc_id", "n_words", "n_removed", "kept_sha256"])
 
 
-def covered(docs: DataFrame) -> DataFrame:
+def _keyed(docs: DataFrame) -> DataFrame:
+    """doc_id, key, text (bytes): key tells rows of one id apart, and is 0 where ids are unique."""
+    unique = docs.groupBy("doc_id").count().where("count > 1").isEmpty()
+    return docs.select("doc_id", (F.lit(0) if unique else F.hash("text")).alias("key"), F.col("text").cast("binary").alias("text"))
+
+
+def frequent_anchors(keyed: DataFrame) -> list[int]:
+    """Anchors met in about ``HOT`` x ``SAMPLE`` documents or more, from one document in SAMPLE.
+
+    At most ``MOST_HOT`` are named, the most frequent ones; the list only steers where rows go.
+    """
+    some = keyed.where(F.pmod(F.xxhash64("doc_id"), F.lit(SAMPLE)) == 0).mapInArrow(_anchor_rows, _ANCHOR)
+    return [r.g for r in some.groupBy("g").count().where(F.col("count") >= HOT).orderBy(F.desc("count"), "g").limit(MOST_HOT).collect()]
+
+
+def covered(keyed: DataFrame) -> DataFrame:
     """Word ranges to remove: (doc_id, key, covers array of (a, b)), b exclusive, b may pass the end."""
-    keyed = docs.where("doc_id is not null and text is not null").select("doc_id", F.hash("text").alias("key"), F.col("text").cast("binary").alias("text"))
-    rows = keyed.mapInArrow(_anchor_rows, "doc_id long, key int, g long, c long, at int")
-    around = rows.groupBy("g").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most"), F.min("c").alias("c_least"), F.max("c").alias("c_most"))
-    shared = stored(around.where("least < most").select("g", (F.col("c_least") < F.col("c_most")).alias("differs")), "repeat-shared")
-    found = rows.join(shared, "g")
-    # one more group-by on the few shared anchors gives the least document of each surrounding
-    found = stored(found, "repeat-found")
+    keyed = keyed.where("doc_id is not null and text is not null")
+    rows = keyed.mapInArrow(_anchor_rows, _ANCHOR)
+    hot = keyed.sparkSession.createDataFrame([(g,) for g in frequent_anchors(keyed)], "g long").withColumn("hot", F.lit(True))
+    # a frequent anchor is dealt by document too and kept untested: the group-bys below judge it
+    salted = rows.join(F.broadcast(hot), "g", "left").withColumn("salt", F.when(F.col("hot"), F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20))).otherwise(0))
+    same = Window.partitionBy("g", "salt")
+    tested = salted.withColumn("least", F.min("doc_id").over(same)).withColumn("most", F.max("doc_id").over(same))
+    found = stored(tested.where("hot or least < most").select("doc_id", "key", "g", "c", "at"), "repeat-found")
     settled = found.groupBy("g", "c").agg(F.min("doc_id").alias("least"))
     marked = found.join(settled, ["g", "c"])
     low, high = F.floor(F.col("at") / 16).cast("int"), (F.floor(F.col("at") / 16) + F.pmod("at", F.lit(16))).cast("int")
     whole = marked.where("doc_id > least").select("doc_id", "key", (high - WINDOW + 1).alias("a"), (low + WINDOW).alias("b"))
-    open_ = marked.where("doc_id = least and differs").groupBy("doc_id", "key").agg(F.collect_list(F.struct("g", "at")).alias("found"))
+    # of each different surrounding of a shared anchor its first document is left to judge
+    differs = settled.groupBy("g").agg(F.count("*").alias("ways")).where("ways > 1").select("g")
+    open_ = marked.where("doc_id = least").join(differs, "g", "left_semi").groupBy("doc_id", "key").agg(F.collect_list(F.struct("g", "at")).alias("found"))
     windows = open_.join(keyed, ["doc_id", "key"]).select("doc_id", "key", "text", "found").mapInArrow(_window_rows, "doc_id long, key int, g long, first int, shift int, hashes array<long>")
     windows = stored(windows, "repeat-windows").select("doc_id", "key", "g", "first", "shift", F.posexplode("hashes").alias("k", "h")).select("doc_id", "key", "g", (F.col("shift") + F.col("k")).alias("o"), "h", (F.col("first") + F.col("k")).alias("a"))
     least = windows.groupBy("g", "o", "h").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most")).where("least < most").drop("most")
@@ -195,9 +216,8 @@ def deduplicated(docs: DataFrame) -> DataFrame:
     empty texts have no words. Rows of one id don't remove each other's words; rows without an id
     neither remove nor lose words. An empty table gives no rows; extra columns are not looked at.
     """
-    covers = covered(docs)
-    texts = docs.select("doc_id", F.hash("text").alias("key"), F.col("text").cast("binary").alias("text"))
-    return texts.join(covers, ["doc_id", "key"], "left").select("doc_id", "text", "covers").mapInArrow(_kept_rows, "doc_id long, n_words long, n_removed long, kept_sha256 string")
+    texts = _keyed(docs)
+    return texts.join(covered(texts), ["doc_id", "key"], "left").select("doc_id", "text", "covers").mapInArrow(_kept_rows, "doc_id long, n_words long, n_removed long, kept_sha256 string")
 
 
 def op7_recompression_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
