@@ -22,6 +22,7 @@ import hashlib
 import numpy as np
 import pyarrow as pa
 import xxhash
+import zstandard
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from netdist.llm.common import stored, table
@@ -32,6 +33,10 @@ WINDOW, ROUNDS = 13, 1
 WORDS_AT_ONCE = 250_000
 #: An anchor met HOT times in one document of SAMPLE is dealt over many tasks.
 SAMPLE, HOT, MOST_HOT = 64, 64, 100_000
+#: Words added to each side of a determining interval, so that common phrases don't make anchors.
+MARGIN = 1
+#: Different surroundings of one anchor that go to one task; an anchor with more is exploded.
+MOST_WAYS = 200_000
 _FAR = np.int64(1) << 40
 _ANCHOR = "doc_id long, key int, g long, c long, at int"
 
@@ -93,8 +98,8 @@ def anchors(x: np.ndarray, doc: np.ndarray, window: int = WINDOW, rounds: int =
     rank = np.concatenate([np.uint64(min(k, 3)) * np.uint64(1 << 62) + (mix(s["name"]) >> np.uint64(2)) for k, s in enumerate(levels[::-1])])
     begin = np.searchsorted(doc, doc)  # first word of each word's document
     stop = np.searchsorted(doc, doc, side="right")
-    usable = (low >= 0) & (high < n) & (high - low < window)
-    low, high, name, rank = low[usable], high[usable], name[usable], rank[usable]
+    usable = (low >= MARGIN) & (high < n - MARGIN) & (high - low + 2 * MARGIN < window)
+    low, high, name, rank = low[usable] - MARGIN, high[usable] + MARGIN, name[usable], rank[usable]
     # starts of the windows that hold the interval
     a, b = np.maximum(high - window + 1, begin[low]), np.minimum(low, stop[low] - window)
     usable = a <= b
@@ -139,23 +144,59 @@ def _anchor_rows(batches):
 
 def _window_rows(batches):
     for batch in batches:
-        out: dict[str, list] = {k: [] for k in ("doc_id", "key", "g", "first", "shift", "hashes")}
+        out: dict[str, list] = {k: [] for k in ("doc_id", "key", "g", "first", "shift", "many", "hashes")}
         for doc_id, key, text, found in zip(*(c.to_pylist() for c in batch.columns)):
-            x = word_hashes((text or b"").split())
+            x = word_hashes(zstandard.decompress(text).split())
             words = Intervals(mix(x))
             for f in found:
                 low, high = f["at"] // 16, f["at"] // 16 + f["at"] % 16
                 starts = np.arange(max(0, high - WINDOW + 1), min(low, len(x) - WINDOW) + 1)
-                for k, v in (("doc_id", doc_id), ("key", key), ("g", f["g"]), ("first", int(starts[0])), ("shift", int(starts[0]) - low), ("hashes", words.of(starts, starts + WINDOW).view(np.int64))):
+                for k, v in (("doc_id", doc_id), ("key", key), ("g", f["g"]), ("first", int(starts[0])), ("shift", int(starts[0]) - low), ("many", f["many"]), ("hashes", words.of(starts, starts + WINDOW).view(np.int64))):
                     out[k].append(v)
-        yield pa.RecordBatch.from_arrays([pa.array(out[k], t) for k, t in zip(out, (pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int64())))], names=list(out))
+        yield pa.RecordBatch.from_arrays([pa.array(out[k], t) for k, t in zip(out, (pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.bool_(), pa.list_(pa.int64())))], names=list(out))
+
+
+def _judge(group: pa.Table) -> pa.Table:
+    """For each surrounding, the words under its windows that an earlier document has too."""
+    group = group.combine_chunks()
+    lists = group.column("hashes").chunk(0) if group.num_rows else pa.array([], pa.list_(pa.int64()))
+    size = np.diff(lists.offsets.to_numpy())
+    row = np.repeat(np.arange(len(size)), size)
+    h = lists.flatten().to_numpy()
+    k = np.arange(len(h)) - np.repeat(np.cumsum(size) - size, size)
+    doc = group.column("doc_id").to_numpy()[row]
+    g = group.column("g").to_numpy()[row]
+    o = k + group.column("shift").to_numpy()[row]
+    order = np.lexsort((doc, h, o, g))
+    g, o, h, doc, row, k = g[order], o[order], h[order], doc[order], row[order], k[order]
+    new = np.concatenate(([True], (g[1:] != g[:-1]) | (o[1:] != o[:-1]) | (h[1:] != h[:-1])))[: len(h)]
+    least = doc[new][np.cumsum(new) - 1]
+    hit = doc > least
+    low, high = np.full(len(size), 1 << 30), np.full(len(size), -1)
+    np.minimum.at(low, row[hit], k[hit])
+    np.maximum.at(high, row[hit], k[hit])
+    # all windows of a surrounding hold its anchor, so those that go leave no gap
+    some = np.flatnonzero(high >= 0)
+    first = group.column("first").to_numpy()[some]
+    return pa.table({"doc_id": group.column("doc_id").take(pa.array(some)), "key": group.column("key").take(pa.array(some)), "a": pa.array((first + low[some]).astype(np.int32)), "b": pa.array((first + high[some] + WINDOW).astype(np.int32))})
+
+
+def _pack_rows(batches):
+    pack = zstandard.ZstdCompressor(level=3).compress
+    for batch in batches:
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([None if t is None else pack(t) for t in batch.column(2).to_pylist()], pa.binary())], names=batch.schema.names)
+
+
+def packed(keyed: DataFrame) -> DataFrame:
+    """keyed with compressed texts, for exchanges that carry whole texts."""
+    return keyed.mapInArrow(_pack_rows, "doc_id long, key int, text binary")
 
 
 def _kept_rows(batches):
     for batch in batches:
         rows = []
         for doc_id, text, covers in zip(*(c.to_pylist() for c in batch.columns)):
-            words = (text or b"").split()
+            words = zstandard.decompress(text).split() if text else []
             if covers:
                 gone = np.zeros(len(words) + 1, np.int64)
                 a = np.maximum([c["a"] for c in covers], 0)
@@ -190,22 +231,38 @@ def covered(keyed: DataFrame) -> DataFrame:
     keyed = keyed.where("doc_id is not null and text is not null")
     rows = keyed.mapInArrow(_anchor_rows, _ANCHOR)
     hot = keyed.sparkSession.createDataFrame([(g,) for g in frequent_anchors(keyed)], "g long").withColumn("hot", F.lit(True))
-    # a frequent anchor is dealt by document too and kept untested: the group-bys below judge it
+    # a frequent anchor is dealt by document too and kept untested: group-bys judge it below
     salted = rows.join(F.broadcast(hot), "g", "left").withColumn("salt", F.when(F.col("hot"), F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20))).otherwise(0))
-    same = Window.partitionBy("g", "salt")
-    tested = salted.withColumn("least", F.min("doc_id").over(same)).withColumn("most", F.max("doc_id").over(same))
-    found = stored(tested.where("hot or least < most").select("doc_id", "key", "g", "c", "at"), "repeat-found")
-    settled = found.groupBy("g", "c").agg(F.min("doc_id").alias("least"))
-    marked = found.join(settled, ["g", "c"])
+    same, alike = Window.partitionBy("g", "salt"), Window.partitionBy("g", "salt", "c")
+    tested = salted.withColumn("least", F.min("doc_id").over(same)).withColumn("most", F.max("doc_id").over(same)).where("hot or least < most").withColumn("first", F.min("doc_id").over(alike))
+    # settled: the surroundings are those of an earlier document; open: an earlier one has others
+    found = stored(tested.select("doc_id", "key", "g", "c", "at", F.coalesce("hot", F.lit(False)).alias("hot"), (F.col("first") < F.col("doc_id")).alias("settled")), "repeat-found")
+    cold, warm = found.where("not hot"), found.where("hot")
     low, high = F.floor(F.col("at") / 16).cast("int"), (F.floor(F.col("at") / 16) + F.pmod("at", F.lit(16))).cast("int")
-    whole = marked.where("doc_id > least").select("doc_id", "key", (high - WINDOW + 1).alias("a"), (low + WINDOW).alias("b"))
-    # of each different surrounding of a shared anchor its first document is left to judge
-    differs = settled.groupBy("g").agg(F.count("*").alias("ways")).where("ways > 1").select("g")
-    open_ = marked.where("doc_id = least").join(differs, "g", "left_semi").groupBy("doc_id", "key").agg(F.collect_list(F.struct("g", "at")).alias("found"))
-    windows = open_.join(keyed, ["doc_id", "key"]).select("doc_id", "key", "text", "found").mapInArrow(_window_rows, "doc_id long, key int, g long, first int, shift int, hashes array<long>")
-    windows = stored(windows, "repeat-windows").select("doc_id", "key", "g", "first", "shift", F.posexplode("hashes").alias("k", "h")).select("doc_id", "key", "g", (F.col("shift") + F.col("k")).alias("o"), "h", (F.col("first") + F.col("k")).alias("a"))
-    least = windows.groupBy("g", "o", "h").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most")).where("least < most").drop("most")
-    single = windows.join(least, ["g", "o", "h"]).where("doc_id > least").select("doc_id", "key", "a", (F.col("a") + WINDOW).alias("b"))
+    span = ("doc_id", "key", (high - WINDOW + 1).alias("a"), (low + WINDOW).alias("b"))
+    whole = cold.where("settled").select(*span)
+    open_ = cold.where("not settled").select("doc_id", "key", "g", "at", F.lit(False).alias("many"))
+    if not warm.isEmpty():
+        first = stored(warm.groupBy("g", "c").agg(F.min("doc_id").alias("least")), "repeat-first")
+        marked = warm.join(first, ["g", "c"])
+        whole = whole.unionByName(marked.where("doc_id > least").select(*span))
+        # of each different surrounding of a shared anchor its first document is left to judge
+        differs = first.groupBy("g").agg(F.count("*").alias("ways")).where("ways > 1")
+        open_ = open_.unionByName(marked.where("doc_id = least").join(differs, "g").select("doc_id", "key", "g", "at", (F.col("ways") > MOST_WAYS).alias("many")))
+    listed = open_.groupBy("doc_id", "key").agg(F.collect_list(F.struct("g", "at", "many")).alias("found"))
+    schema = "doc_id long, key int, g long, first int, shift int, many boolean, hashes array<long>"
+    windows = listed.join(packed(keyed), ["doc_id", "key"]).select("doc_id", "key", "text", "found").mapInArrow(_window_rows, schema)
+    many = None
+    if not warm.isEmpty() and not open_.where("many").isEmpty():
+        windows = stored(windows, "repeat-windows")
+        many, windows = windows.where("many"), windows.where("not many")
+    tasks = int(keyed.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    tasks = max(tasks, open_.count() // 100_000)
+    single = windows.withColumn("task", F.pmod(F.xxhash64("g"), F.lit(tasks)).cast("int")).groupBy("task").applyInArrow(_judge, "doc_id long, key int, a int, b int")
+    if many is not None:
+        each = many.select("doc_id", "key", "g", "first", "shift", F.posexplode("hashes").alias("k", "h")).select("doc_id", "key", "g", (F.col("shift") + F.col("k")).alias("o"), "h", (F.col("first") + F.col("k")).alias("a"))
+        least = each.groupBy("g", "o", "h").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most")).where("least < most").drop("most")
+        single = single.unionByName(each.join(least, ["g", "o", "h"]).where("doc_id > least").select("doc_id", "key", "a", (F.col("a") + WINDOW).alias("b")))
     return whole.unionByName(single).groupBy("doc_id", "key").agg(F.collect_set(F.struct("a", "b")).alias("covers"))
 
 
@@ -217,7 +274,7 @@ def deduplicated(docs: DataFrame) -> DataFrame:
     neither remove nor lose words. An empty table gives no rows; extra columns are not looked at.
     """
     texts = _keyed(docs)
-    return texts.join(covered(texts), ["doc_id", "key"], "left").select("doc_id", "text", "covers").mapInArrow(_kept_rows, "doc_id long, n_words long, n_removed long, kept_sha256 string")
+    return packed(texts).join(covered(texts), ["doc_id", "key"], "left").select("doc_id", "text", "covers").mapInArrow(_kept_rows, "doc_id long, n_words long, n_removed long, kept_sha256 string")
 
 
 def op7_recompression_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
