@@ -169,18 +169,20 @@ def _merged(hits: list[tuple[int, int]]) -> list[tuple[int, int]]:
 
 def _scanned(blocks: list, texts: list[bytes | None]):
     """(number of words, merged hit intervals, items) of each text, one block in memory at a time."""
-    split = [words_of(t) for t in texts]
     found: list[tuple[list, set]] = [([], set()) for _ in texts]
+    sizes = [0] * len(texts)
     for b in blocks:
         machine = b.value
-        for words, (hits, items) in zip(split, found):
+        for i, (text, (hits, items)) in enumerate(zip(texts, found)):
+            words = words_of(text)
             more, whose = machine.scan(words)
             hits += more
             items |= whose
+            sizes[i] = len(words)
         if len(blocks) > 1:
             del machine
             b.__dict__.pop("_value", None)
-    return [(len(w), _merged(h), i) for w, (h, i) in zip(split, found)]
+    return [(n, _merged(h), i) for n, (h, i) in zip(sizes, found)]
 
 
 def measure(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:

@@ -21,6 +21,7 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 import zstandard
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
@@ -29,8 +30,8 @@ from netdist.llm.common import stored, table
 from netdist.llm.hashes import Intervals, chunks, mix
 
 WINDOW, ROUNDS = 13, 1
-#: Words handled together: bounds a worker's arrays.
-WORDS_AT_ONCE = 250_000
+#: Bytes of text handled together: bounds a worker's lists and arrays.
+BYTES_AT_ONCE = 1_000_000
 #: An anchor met HOT times in one document of SAMPLE is dealt over many tasks.
 SAMPLE, HOT, MOST_HOT = 64, 64, 100_000
 #: Words added to each side of a determining interval, so that common phrases don't make anchors.
@@ -134,9 +135,9 @@ def anchors(x: np.ndarray, doc: np.ndarray, window: int = WINDOW, rounds: int =
 def _anchor_rows(batches):
     for batch in batches:
         ids, keys = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).to_numpy(zero_copy_only=False)
-        split = [(t or b"").split() for t in batch.column(2).to_pylist()]
-        for part in chunks([len(w) for w in split], WORDS_AT_ONCE):
-            some = split[part]
+        texts = batch.column(2)
+        for part in chunks(pc.coalesce(pc.binary_length(texts), 0).to_pylist(), BYTES_AT_ONCE):
+            some = [(t or b"").split() for t in texts[part.start : part.stop].to_pylist()]
             doc = np.repeat(np.arange(part.start, part.stop), [len(w) for w in some])
             d, at, span, g, c = anchors(word_hashes([w for ws in some for w in ws]), doc)
             yield pa.RecordBatch.from_arrays([pa.array(ids[d], pa.int64()), pa.array(keys[d], pa.int32()), pa.array(g.view(np.int64)), pa.array(c.view(np.int64)), pa.array((at * 16 + span).astype(np.int32))], names=["doc_id", "key", "g", "c", "at"])
