@@ -32,8 +32,8 @@ from netdist.llm.hashes import Intervals, chunks, mix
 WINDOW, ROUNDS = 13, 1
 #: Bytes of text handled together: bounds a worker's lists and arrays.
 BYTES_AT_ONCE = 1_000_000
-#: An anchor met HOT times in one document of SAMPLE is dealt over many tasks.
-SAMPLE, HOT, MOST_HOT = 64, 64, 100_000
+#: An anchor met HOT times among one document of SAMPLE (a quarter of a million rows in all) is dealt over many tasks.
+SAMPLE, HOT, MOST_HOT = 64, 4096, 100_000
 #: Words added to each side of a determining interval, so that common phrases don't make anchors.
 MARGIN = 1
 #: Different surroundings of one anchor that go to one task; an anchor with more is exploded.
