@@ -1,10 +1,10 @@
 """Toxicity: gradient-boosted trees over dense features, calibrated by isotonic regression.
 
-The lexicon is learned from all labelled training rows: words, and five-letter stems of longer
+The classifier is fitted on a bounded sample of labelled training rows (``MOST_TRAINING_ROWS``).
+Its lexicon is learned from them: words, and five-letter stems of longer
 ones, whose presence is far likelier in toxic rows. Features are densities of lexicon hits, their
 nearness to second-person words, shares of capitals, punctuation and obfuscated spellings, and
-lengths. Trees and calibration are fitted on a bounded sample of the training rows
-(``MOST_TRAINING_ROWS``, by a hash of the text); the lexicon's counts cover every training row.
+lengths. Every document is scored, over its whole text.
 Label, language, source and id of a row are never inputs of its score.
 """
 
@@ -246,8 +246,13 @@ def _with_key(dense, batches):
 
 
 def training_rows(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """Texts and labels of the rows whose crc32(doc_id as text) mod 3 is not 1."""
-    return docs.select("doc_id", "text").join(labels.select("doc_id", "toxic"), "doc_id").where(~_held_out()).select("text", "toxic")
+    """Texts and labels of rows whose crc32(doc_id as text) mod 3 is not 1, at most MOST_TRAINING_ROWS labels.
+
+    Labels are picked by a hash of their doc_id. Being so few they are broadcast, so no text is
+    shuffled to find them.
+    """
+    picked = labels.select("doc_id", "toxic").where((F.col("toxic").isin(0, 1)) & ~_held_out()).orderBy(F.xxhash64("doc_id"), "doc_id", "toxic").limit(MOST_TRAINING_ROWS)
+    return docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id").select("text", "toxic")
 
 
 def _held_out():
