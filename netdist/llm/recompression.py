@@ -32,8 +32,8 @@ from netdist.llm.hashes import Intervals, chunks, mix
 WINDOW, ROUNDS = 13, 1
 #: Bytes of text handled together: bounds a worker's lists and arrays.
 BYTES_AT_ONCE = 1_000_000
-#: An anchor met HOT times among one document of SAMPLE (a quarter of a million rows in all) is dealt over many tasks.
-SAMPLE, HOT, MOST_HOT = 64, 4096, 100_000
+#: An anchor met HOT times in one document of SAMPLE is dealt over many tasks, about HOT x SAMPLE rows to each slice.
+SAMPLE, HOT, MOST_HOT = 64, 64, 100_000
 #: Words added to each side of a determining interval, so that common phrases don't make anchors.
 MARGIN = 1
 #: Different surroundings of one anchor that go to one task; an anchor with more is exploded.
@@ -218,38 +218,40 @@ def _keyed(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", (F.lit(0) if unique else F.hash("text")).alias("key"), F.col("text").cast("binary").alias("text"))
 
 
-def frequent_anchors(keyed: DataFrame) -> list[int]:
-    """Anchors met in about ``HOT`` x ``SAMPLE`` documents or more, from one document in SAMPLE.
+def frequent_anchors(keyed: DataFrame) -> list[tuple[int, int]]:
+    """Anchors met in about ``HOT`` x ``SAMPLE`` documents or more, and the slices each is dealt into.
 
-    At most ``MOST_HOT`` are named, the most frequent ones; the list only steers where rows go.
+    Counts come from one document in SAMPLE. At most ``MOST_HOT`` are named, the most frequent
+    ones; the list only steers where rows go.
     """
     some = keyed.where(F.pmod(F.xxhash64("doc_id"), F.lit(SAMPLE)) == 0).mapInArrow(_anchor_rows, _ANCHOR)
-    return [r.g for r in some.groupBy("g").count().where(F.col("count") >= HOT).orderBy(F.desc("count"), "g").limit(MOST_HOT).collect()]
+    return [(r.g, -(-r["count"] // HOT)) for r in some.groupBy("g").count().where(F.col("count") >= HOT).orderBy(F.desc("count"), "g").limit(MOST_HOT).collect()]
 
 
 def covered(keyed: DataFrame) -> DataFrame:
     """Word ranges to remove: (doc_id, key, covers array of (a, b)), b exclusive, b may pass the end."""
     keyed = keyed.where("doc_id is not null and text is not null")
     rows = keyed.mapInArrow(_anchor_rows, _ANCHOR)
-    hot = keyed.sparkSession.createDataFrame([(g,) for g in frequent_anchors(keyed)], "g long").withColumn("hot", F.lit(True))
-    # a frequent anchor is dealt by document too and kept untested: group-bys judge it below
-    salted = rows.join(F.broadcast(hot), "g", "left").withColumn("salt", F.when(F.col("hot"), F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20))).otherwise(0))
+    hot = keyed.sparkSession.createDataFrame(frequent_anchors(keyed), "g long, slices int")
+    # a frequent anchor is dealt by document too: each slice settles what it can, and the few rows left meet below
+    salted = rows.join(F.broadcast(hot), "g", "left").withColumn("hot", F.col("slices").isNotNull()).withColumn("salt", F.when(F.col("hot"), F.pmod(F.xxhash64("doc_id"), F.col("slices"))).otherwise(0))
     same, alike = Window.partitionBy("g", "salt"), Window.partitionBy("g", "salt", "c")
     tested = salted.withColumn("least", F.min("doc_id").over(same)).withColumn("most", F.max("doc_id").over(same)).where("hot or least < most").withColumn("first", F.min("doc_id").over(alike))
     # settled: the surroundings are those of an earlier document; open: an earlier one has others
-    found = stored(tested.select("doc_id", "key", "g", "c", "at", F.coalesce("hot", F.lit(False)).alias("hot"), (F.col("first") < F.col("doc_id")).alias("settled")), "repeat-found")
-    cold, warm = found.where("not hot"), found.where("hot")
+    found = stored(tested.select("doc_id", "key", "g", "c", "at", "hot", (F.col("first") < F.col("doc_id")).alias("settled")), "repeat-found")
+    warm = found.where("hot and not settled")
     low, high = F.floor(F.col("at") / 16).cast("int"), (F.floor(F.col("at") / 16) + F.pmod("at", F.lit(16))).cast("int")
     span = ("doc_id", "key", (high - WINDOW + 1).alias("a"), (low + WINDOW).alias("b"))
-    whole = cold.where("settled").select(*span)
-    open_ = cold.where("not settled").select("doc_id", "key", "g", "at", F.lit(False).alias("many"))
+    whole = found.where("settled").select(*span)
+    open_ = found.where("not hot and not settled").select("doc_id", "key", "g", "at", F.lit(False).alias("many"))
     if not warm.isEmpty():
-        first = stored(warm.groupBy("g", "c").agg(F.min("doc_id").alias("least")), "repeat-first")
-        marked = warm.join(first, ["g", "c"])
-        whole = whole.unionByName(marked.where("doc_id > least").select(*span))
-        # of each different surrounding of a shared anchor its first document is left to judge
-        differs = first.groupBy("g").agg(F.count("*").alias("ways")).where("ways > 1")
-        open_ = open_.unionByName(marked.where("doc_id = least").join(differs, "g").select("doc_id", "key", "g", "at", (F.col("ways") > MOST_WAYS).alias("many")))
+        # of each different surrounding of a frequent anchor its first document is left to judge
+        each = warm.groupBy("g", "c", "doc_id").agg(F.collect_list(F.struct("key", "at")).alias("places"))
+        first = stored(each.groupBy("g", "c").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most"), F.min_by("places", "doc_id").alias("places")), "repeat-first")
+        whole = whole.unionByName(warm.join(first.where("least < most").select("g", "c", "least"), ["g", "c"]).where("doc_id > least").select(*span))
+        differs = first.groupBy("g").agg(F.count("*").alias("ways")).where("ways > 1")  # of at most MOST_HOT anchors
+        left = first.join(F.broadcast(differs), "g").select(F.col("least").alias("doc_id"), "g", F.explode("places").alias("p"), (F.col("ways") > MOST_WAYS).alias("many"))
+        open_ = open_.unionByName(left.select("doc_id", "p.key", "g", "p.at", "many"))
     listed = open_.groupBy("doc_id", "key").agg(F.collect_list(F.struct("g", "at", "many")).alias("found"))
     schema = "doc_id long, key int, g long, first int, shift int, many boolean, hashes array<long>"
     windows = listed.join(packed(keyed), ["doc_id", "key"]).select("doc_id", "key", "text", "found").mapInArrow(_window_rows, schema)
