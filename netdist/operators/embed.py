@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, functions as F
 
+from netdist.operators import blocks
 from netdist.operators.distances import distances, waves
 from netdist.sources.networks import RoadGraph
 
@@ -13,7 +14,7 @@ def long_form(g: RoadGraph, refs: DataFrame, attr: str, direction: str = "to", e
 
     batch: references handled at a time, which bounds the state when only few nodes keep vectors.
     """
-    build = distances if executor == "local" else waves
+    build = {"local": distances, "waves": waves, "frontier": waves, "blocks": blocks.distances}[executor]
     parts = [refs] if not batch else [refs.where(F.floor(F.col("ref_ix") / batch) == i) for i in range(-(-refs.count() // batch))]
     out = None
     for part in parts:

@@ -3,7 +3,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from netdist.functions import bound, sql
-from netdist.operators import choose, distances, embed, frontier, graph, measures, refs, search
+from netdist.operators import blocks, choose, distances, embed, frontier, graph, measures, refs, search
 from netdist.plans.executor import Csr, choose_executor, csr, reach
 from netdist.sources import networks
 from netdist.sources.networks import RoadGraph, net, net_dir, query_set
@@ -153,6 +153,34 @@ def test_waves_equal_local_distances_and_stop_at_a_limit(spark):
     assert {tuple(r) for r in distances.waves(g, s, "time", limit=80).collect()} == {x for x in local if x[2] <= 80}
 
 
+@pytest.mark.parametrize("make", [net, net_dir])
+def test_blocks_equal_local_distances(spark, make):
+    g = make(spark, D, "supplier")
+    s = spark.createDataFrame([(0,), (7,), (7,)], "s long")
+    parts = blocks.cells(g, 30).cache()
+    sizes = [r["count"] for r in parts.groupBy("cell").count().collect()]
+    assert len(sizes) > 3 and max(sizes) <= 30 and parts.count() == g.nodes.count() == parts.select("node_id").distinct().count()
+    for way in ("from", "to"):
+        local = {tuple(r) for r in distances.distances(g, s.distinct(), "time", way).collect()}
+        got = [tuple(r) for r in blocks.distances(g, s, "time", way, parts=parts).collect()]
+        assert len(got) == len(set(got)) and set(got) == local
+    assert {tuple(r) for r in blocks.distances(g, s, "time", limit=80, parts=parts).collect()} == {tuple(r) for r in distances.distances(g, s.distinct(), "time").collect() if r.d <= 80}
+
+
+def test_blocks_search_is_exact_with_and_without_vectors(spark):
+    g = net(spark, D, "supplier")
+    q = query_set(g.nodes, 4, 4)
+    exact = {r.qid: r.cost for r in search.run_astar(q, search.space(g, "length")).collect()}
+    emb = embed.build(g, refs.grid(g, 2, 2), "length")
+    for vectors in (None, emb, embed.restrict(emb, choose.hashed_sample(g, 6))):
+        assert {r.qid: r.cost for r in blocks.search(g, q, "length", vectors, parts=blocks.cells(g, 30)).collect()} == exact
+    lone = hand(spark, [(1, 2, 5), (1, 2, 3), (2, 3, 1), (4, 4, 1)])
+    few = spark.createDataFrame([(0, 1, 3), (1, 3, 1), (2, 2, 2), (3, 1, 4)], "qid long, s long, t long")
+    nowhere = RoadGraph(lone.nodes.select("node_id"), lone.edges, False)
+    for graph_, size in ((lone, 1), (nowhere, 2)):
+        assert {r.qid: r.cost for r in blocks.search(graph_, few, "w", parts=blocks.cells(graph_, size)).collect()} == {0: 4, 1: None, 2: 0, 3: None}
+
+
 def test_awkward_graphs(spark):
     g = hand(spark, [(1, 2, 5), (1, 2, 3), (2, 3, 1), (4, 4, 1)])
     sp = search.space(g, "w")
