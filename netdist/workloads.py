@@ -7,7 +7,7 @@ from functools import partial
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from netdist.functions import bound
-from netdist.operators import choose, distances, embed, graph, measures, refs, search
+from netdist.operators import blocks, choose, distances, embed, graph, measures, refs, search
 from netdist.plans.executor import csr
 from netdist.sources import networks
 from netdist.sources.networks import KEYS, net, net_dir, query_set
@@ -212,20 +212,105 @@ def _w_sparse(spark, sf_dir, kind) -> DataFrame:
     return out
 
 
-def _w_tradeoff(spark, sf_dir, rows_cols=((2, 2), (3, 3), (5, 5)), eps_list=(None, 160, 400)) -> DataFrame:
+def _w_tradeoff(spark, sf_dir, name="customer", rows_cols=((2, 2), (3, 3), (5, 5)), eps_list=(None, 160, 400)) -> DataFrame:
     """Memory against accessed nodes: references x kept nodes; eps 0 keeps all."""
-    g = net(spark, sf_dir, "customer")
+    g = net(spark, sf_dir, name)
     c, q, out = csr(g, "length"), query_set(g.nodes).cache(), None
+    kepts = {eps: g.nodes.select("node_id") if eps is None else choose.by_rule(g, "length", "gap", eps, c).cache() for eps in eps_list}
     for rows, cols in rows_cols:
         r = refs.grid(g, rows, cols)
         emb, k = embed.build(g, r, "length").cache(), r.count()
-        for eps in eps_list:
-            kept = g.nodes.select("node_id") if eps is None else choose.by_rule(g, "length", "gap", eps, c)
+        for eps, kept in kepts.items():
             row = _sparse_row(g, q, c, emb, kept, "length", {"k": k, "eps": eps or 0}).select("k", "eps", (F.col("n_embedded") * k * 8).alias("bytes"), (F.col("accessed_surround") + F.col("accessed_forward")).alias("accessed_total"), "mismatches")
             out = row if out is None else out.unionByName(row)
     return out
 
 
+_KEPT_SQL = "SELECT node_id FROM nodes ORDER BY md5('emb:' || node_id), node_id LIMIT 294"
+SEEDS = ("ref", "ref1", "ref2", "ref3", "ref4")
+
+
+def _bound_euclid(spark, sf_dir) -> DataFrame:
+    g = net(spark, sf_dir, "customer")
+    q, p = query_set(g.nodes), g.nodes
+    ends = q.join(p.select(F.col("node_id").alias("s"), F.col("x").alias("x1"), F.col("y").alias("y1")), "s").join(p.select(F.col("node_id").alias("t"), F.col("x").alias("x2"), F.col("y").alias("y2")), "t")
+    exact = distances.distances(g, q.select("s").distinct(), "length").select("s", F.col("node_id").alias("t"), F.col("d").alias("exact"))
+    return ends.join(exact, ["s", "t"]).select("qid", F.floor(bound.euclid("x1", "y1", "x2", "y2") + 1e-6).alias("bound"), "exact")
+
+
+def _bound_sparse(spark, sf_dir) -> DataFrame:
+    """The bound of a sparse embedding: zero unless both ends keep a vector."""
+    g = net(spark, sf_dir, "customer")
+    kept = choose.hashed_sample(g, 294)
+    both = query_set(g.nodes).join(kept.select(F.col("node_id").alias("s")), "s", "left_semi").join(kept.select(F.col("node_id").alias("t")), "t", "left_semi").select("qid", F.lit(True).alias("both"))
+    return _pairs_with_bound(spark, sf_dir, "grid", 3, 3).join(both, "qid", "left").select("qid", F.when(F.col("both"), F.col("bound")).otherwise(0).alias("bound"), "exact")
+
+
+def _bound_sparse_sql() -> str:
+    ends = f"SELECT * FROM (WITH {sql_net('customer')}, {_QUERIES_SQL}, kept AS ({_KEPT_SQL}) SELECT qid, s IN (SELECT node_id FROM kept) AND t IN (SELECT node_id FROM kept) AS both_kept FROM routes)"
+    return f"SELECT b.qid, CASE WHEN e.both_kept THEN b.bound ELSE 0 END AS bound, b.exact FROM ({_bound_sql('grid', 3, 3)}) b JOIN ({ends}) e ON e.qid = b.qid"
+
+
+def _euclid_vs_refs(spark, sf_dir) -> DataFrame:
+    """Straight lines against references on length, and the arcs that forbid straight lines on each attribute."""
+    g, out = net(spark, sf_dir, "customer"), None
+    for name, kind in (("euclid", "euclid"), ("refs", "grid"), ("zero", "zero")):
+        row = _closed(spark, sf_dir, kind, 3, 3).agg(F.sum("accessed").alias("n")).select(F.lit("accessed_" + name).alias("measure"), "n")
+        out = row if out is None else out.unionByName(row)
+    for attr in ("length", "toll"):
+        out = out.unionByName(graph.inadmissible_arcs(g, attr).agg(F.count("*").alias("n")).select(F.lit("inadmissible_" + attr).alias("measure"), "n"))
+    return out
+
+
+def _euclid_vs_refs_sql() -> str:
+    rows = [f"SELECT 'accessed_{name}' AS measure, sum(accessed)::BIGINT AS n FROM ({_closed_sql(name, 3, 3)})" for name in ("euclid", "refs", "zero")]
+    for attr in ("length", "toll"):
+        rows.append(f"SELECT 'inadmissible_{attr}', count(*) FROM (WITH {sql_net('customer')} SELECT 1 FROM edges JOIN nodes a ON a.node_id = src JOIN nodes b ON b.node_id = dst WHERE {attr} < sqrt(power(a.x - b.x, 2) + power(a.y - b.y, 2)))")
+    return " UNION ALL ".join(rows)
+
+
+def _seed_spread(spark, sf_dir) -> DataFrame:
+    """Accessed nodes for random references of several seeds: the variation over repeated runs."""
+    g = net(spark, sf_dir, "customer")
+    q, c, out = query_set(g.nodes).cache(), csr(g, "time"), None
+    for seed in SEEDS:
+        emb = embed.build(g, refs.random(g, 9, seed), "time")
+        row = search.run_astar(q, search.space(g, "time", emb, graph=c), "refs", "shallow").agg(F.sum("accessed_total").alias("accessed_total")).select(F.lit(seed).alias("seed"), "accessed_total")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def _seed_spread_sql() -> str:
+    def one(seed: str) -> str:
+        return f"""SELECT * FROM (WITH RECURSIVE {sql_net('customer')}, {_QUERIES_SQL}, qs AS (SELECT s FROM starts), {sql_dist('exact', 'qs', 'time')},
+{_refs_sql('random', 9).replace("'ref:'", f"'{seed}:'")}, rs AS (SELECT node_id AS s FROM refs), {sql_dist('fwd', 'rs', 'time', True)},
+hh AS (SELECT b.node_id AS t, a.node_id, max(abs(a.d - b.d)) AS h FROM fwd a JOIN fwd b USING (s) WHERE b.node_id IN (SELECT t FROM goals) GROUP BY ALL)
+SELECT '{seed}' AS seed, count(*) FILTER (x.d + hh.h <= g.d) AS accessed_total
+FROM routes q JOIN exact g ON g.s = q.s AND g.node_id = q.t JOIN exact x ON x.s = q.s JOIN hh ON hh.t = q.t AND hh.node_id = x.node_id)"""
+
+    return " UNION ALL ".join(map(one, SEEDS))
+
+
+def _trade_search(spark, sf_dir) -> DataFrame:
+    """Zero and reference bounds on the graph of customers and suppliers, whose nodes have no positions."""
+    g, out = networks.trade_graph(spark, sf_dir), None
+    g = networks.RoadGraph(g.nodes.cache(), g.edges.cache(), g.symmetric)
+    q = query_set(g.nodes).cache()
+    for attr in ("price", "days"):
+        c = csr(g, attr)
+        emb = embed.build(g, refs.random(g, 16), attr)
+        for name, sp in (("zero", search.space(g, attr, graph=c)), ("refs", search.space(g, attr, emb, graph=c))):
+            row = search.run_astar(q, sp, name, "shallow").agg(F.sum("cost").alias("cost"), F.sum("accessed_total").alias("accessed_total")).select(F.lit(attr).alias("attr"), F.lit(name).alias("bound"), "cost", "accessed_total")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+def _blocks_routes(spark, sf_dir) -> DataFrame:
+    g = net(spark, sf_dir, "customer")
+    emb = embed.build(g, refs.grid(g, 3, 3), "length").cache()
+    return blocks.search(g, query_set(g.nodes), "length", emb, parts=blocks.cells(g, 500)).select("qid", "cost")
+
+
 def _hybrid_costs(spark, sf_dir, **options) -> DataFrame:
     g, q, c, emb = _sparse_setting(spark, sf_dir)
     sp = search.space(g, "length", embed.restrict(emb, choose.hashed_sample(g, 294)), graph=c)
@@ -462,6 +547,14 @@ SELECT a.s AS r, count(*) AS pairs FROM exact a JOIN exact b ON a.s = b.s AND a.
         "w_sparse_random": (partial(_w_sparse, kind="random"), None),
         "w_sparse_every_jth": (partial(_w_sparse, kind="every_jth"), None),
         "w_tradeoff_city": (_w_tradeoff, None),
+        "w_tradeoff_continent": (partial(_w_tradeoff, name="orders", rows_cols=((2, 2), (5, 9), (10, 10)), eps_list=(None, 900)), None),
+        "w_euclid_vs_refs": (_euclid_vs_refs, _euclid_vs_refs_sql()),
+        "w_seed_spread": (_seed_spread, _seed_spread_sql()),
+        "w_trade_graph": (_trade_search, None),
+        "bound_euclid": (_bound_euclid, f"""WITH RECURSIVE {n}, {_QUERIES_SQL}, qs AS (SELECT s FROM starts), {sql_dist('exact', 'qs', 'length')}
+SELECT q.qid, floor(sqrt(power(a.x - b.x, 2) + power(a.y - b.y, 2)) + 1e-6)::BIGINT AS bound, e.d AS exact FROM routes q JOIN nodes a ON a.node_id = q.s JOIN nodes b ON b.node_id = q.t JOIN exact e ON e.s = q.s AND e.node_id = q.t"""),
+        "bound_sparse_zero": (_bound_sparse, _bound_sparse_sql()),
+        "route_cost_blocks": (_blocks_routes, _route_sql()),
         "coverage_optimal_tiny": (_coverage_tiny, None),
     }
     return out
