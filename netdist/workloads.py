@@ -547,7 +547,6 @@ SELECT a.s AS r, count(*) AS pairs FROM exact a JOIN exact b ON a.s = b.s AND a.
         "w_sparse_random": (partial(_w_sparse, kind="random"), None),
         "w_sparse_every_jth": (partial(_w_sparse, kind="every_jth"), None),
         "w_tradeoff_city": (_w_tradeoff, None),
-        "w_tradeoff_continent": (partial(_w_tradeoff, name="orders", rows_cols=((2, 2), (5, 9), (10, 10)), eps_list=(None, 900)), None),
         "w_euclid_vs_refs": (_euclid_vs_refs, _euclid_vs_refs_sql()),
         "w_seed_spread": (_seed_spread, _seed_spread_sql()),
         "w_trade_graph": (_trade_search, None),
