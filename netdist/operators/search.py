@@ -5,7 +5,7 @@ from __future__ import annotations
 import heapq
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, functions as F
 
 from netdist.functions.bound import gaps
 from netdist.plans.executor import Csr, csr, local_rows, reach
@@ -109,16 +109,22 @@ def exact_border(sp: Space, t: int, region: dict[int, float], border: list[int])
     return {b: ball[b] for b in border}, len(set(ball) - set(region))
 
 
-def hybrid(sp: Space, s: int, t: int, stop: str = "exact_key", border: str = "exact", ties: str = "deep", inherit: bool = True, use_border_min: bool = True):
+def hybrid(sp: Space, s: int, t: int, stop: str = "exact_key", border: str = "exact", ties: str = "deep", inherit: bool = True, use_border_min: bool = True, memo: dict | None = None, with_path: bool = True):
     """Shortest path on a sparse embedding: (cost, path, mode, accessed around t, accessed forward, expansions).
 
     stop: exact_key ends at a border node keyed by its true remaining cost; goal_entry queues
     finished paths; literal is a wrong rule kept to show that it fails. border: exact, or
-    interior costs with goal entries.
+    interior costs with goal entries. memo keeps what depends on the target alone, for calls that
+    share it, the space and the options; without with_path a forward search returns no path.
     """
     if s == t:
         return 0, [s], "same", 1, 0, 0
-    region, edge = surround(sp, t, s)
+    memo = {} if memo is None else memo
+    if ("region", t) not in memo:
+        memo["region", t] = surround(sp, t)
+    region, edge = memo["region", t]
+    if s in region:  # the start ends the traversal too
+        region, edge = surround(sp, t, s)
     real = [b for b in edge if sp.embedded[b]]
     if s in region or not real:
         ball = reach(sp.graph.back, t, limit=region.get(s, _INF), stop=s)
@@ -130,18 +136,20 @@ def hybrid(sp: Space, s: int, t: int, stop: str = "exact_key", border: str = "ex
             path.append(v)
         return ball[s], path, "surround_hit", len(set(region) | set(ball)), 0, 0
     if border == "exact":
-        left, more = exact_border(sp, t, region, real)
+        if ("border", t) not in memo:
+            memo["border", t] = exact_border(sp, t, region, real)
+        left, more = memo["border", t]
     else:
         left, more = {b: region[b] for b in real}, 0
         stop = "goal_entry"
     around = len(region) + more
     b_ix, b_cost = np.array(real), np.array([left[b] for b in real], float)
     least = float(b_cost.min())
-    known: dict[int, float] = {}
+    known: dict[int, float] = memo.setdefault(("rest", t), {})
 
     def rest(v: int) -> float:
         if v not in known:
-            known[v] = float((sp.bound(np.full(len(b_ix), v), b_ix) + b_cost).min()) if sp.embedded[v] and use_border_min else least if use_border_min else 0.0
+            known[v] = float((sp.bound(v, b_ix) + b_cost).min()) if sp.embedded[v] and use_border_min else least if use_border_min else 0.0
         return known[v]
 
     tie = TIES[ties]
@@ -172,6 +180,8 @@ def hybrid(sp: Space, s: int, t: int, stop: str = "exact_key", border: str = "ex
                     heapq.heappush(heap, (max(f if inherit else 0, e, e + h), *tie(e, u), e, u, False))
     if last is None:
         return None, [], "unreachable", around, len(seen), expansions
+    if not with_path:
+        return cost, [], "forward", around, len(seen), expansions
     path, v, d = _path(parent, last), last, left[last]
     ball = reach(sp.graph.back, t, limit=d)
     while v != t:
@@ -209,6 +219,38 @@ def run_hybrid(queries: DataFrame, sp: Space, **options) -> DataFrame:
     return local_rows(_dealt(queries), sp, run, RESULT)
 
 
+def run_choices(queries: DataFrame, sp: Space, choices: dict[str, np.ndarray]) -> DataFrame:
+    """The hybrid search under each choice of kept nodes, beside A* on all vectors (choice ``full``).
+
+    choices: positions of the kept nodes. The graph and its vectors are sent once for all
+    choices; returns (choice, qid, cost, accessed_surround, accessed_forward, accessed_total).
+    """
+
+    def run(x, rows):
+        whole, kept = x
+        made, memo, out = {}, {}, []
+        for r in rows:
+            s, t, name = whole.graph.at(r["s"]), whole.graph.at(r["t"]), r["choice"]
+            if name == "full":
+                cost, _, forward, _ = astar(whole, s, t, "refs")
+                around = 0
+            else:
+                if name not in made:
+                    fwd = np.full_like(whole.fwd, np.nan)
+                    fwd[kept[name]] = whole.fwd[kept[name]]
+                    memo, made = {}, {name: Space(whole.graph, fwd, whole.bwd, whole.xy, whole.mode)}  # rows come by choice
+                if ("region", t) not in memo:
+                    memo.clear()
+                cost, _, _, around, forward, _ = hybrid(made[name], s, t, memo=memo, with_path=False)
+            out.append((name, r["qid"], None if cost is None else int(cost), around, forward, around + forward))
+        return out
+
+    names = F.explode(F.array(*(F.lit(c) for c in ("full", *choices))))
+    n = int(queries.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    tasks = queries.select("qid", "s", "t").withColumn("choice", names).repartition(n, "choice", "t").sortWithinPartitions("choice", "t")
+    return local_rows(tasks, (sp, choices), run, "choice string, qid long, cost long, accessed_surround long, accessed_forward long, accessed_total long")
+
+
 def run_border(queries: DataFrame, sp: Space, phase: str = "exact") -> DataFrame:
     """(qid, node_id, d): the region around each target (``interior``) or its border with exact costs."""
 

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from functools import partial
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from netdist.functions import bound
@@ -212,17 +213,46 @@ def _w_sparse(spark, sf_dir, kind) -> DataFrame:
     return out
 
 
-def _w_tradeoff(spark, sf_dir, name="customer", rows_cols=((2, 2), (3, 3), (5, 5)), eps_list=(None, 160, 400)) -> DataFrame:
-    """Memory against accessed nodes: references x kept nodes; eps 0 keeps all."""
+def _share(c, g, share: float) -> list[int]:
+    """Positions that the gap rule keeps when its eps is tuned to a share of the nodes."""
+    return choose.for_budget(g, "length", 1, int(8 * share * len(c.ids)), graph=c)[1]
+
+
+def _by_choice(found: DataFrame, choices: dict, k: int) -> DataFrame:
+    """Sizes and means of each choice, with the mean and costs of the full embedding beside them."""
+    mine = Window.partitionBy("qid")
+    full = lambda col: F.max(F.when(F.col("choice") == "full", F.col(col))).over(mine)
+    sizes = F.create_map(*(F.lit(x) for name, kept in choices.items() for x in (name, len(kept))))
+    by = found.withColumn("full_cost", full("cost")).withColumn("full_total", full("accessed_total")).where("choice <> 'full'").groupBy("choice").agg(
+        F.avg("accessed_surround").alias("accessed_surround"), F.avg("accessed_forward").alias("accessed_forward"), F.avg("accessed_total").alias("accessed_total"),
+        F.avg("full_total").alias("full_accessed"), F.count_if(~F.col("cost").eqNullSafe(F.col("full_cost"))).alias("mismatches"))
+    return by.select("choice", F.lit(k).alias("k"), sizes[F.col("choice")].cast("long").alias("n_embedded"), (sizes[F.col("choice")] * F.lit(8 * k)).cast("long").alias("bytes"), "accessed_surround", "accessed_forward", "accessed_total", "full_accessed", F.round(100 * (F.col("accessed_total") / F.col("full_accessed") - 1), 3).alias("overhead_pct"), "mismatches")
+
+
+def _w_shares(spark, sf_dir, name="customer", rows=3, cols=3, shares=(0.1, 0.33, 0.5)) -> DataFrame:
+    """Search overhead at given shares of kept nodes: the gap rule against equally large baselines."""
     g = net(spark, sf_dir, name)
-    c, q, out = csr(g, "length"), query_set(g.nodes).cache(), None
-    kepts = {eps: g.nodes.select("node_id") if eps is None else choose.by_rule(g, "length", "gap", eps, c).cache() for eps in eps_list}
+    c = csr(g, "length")
+    r = refs.grid(g, rows, cols)
+    choices = {}
+    for share in shares:
+        kept = _share(c, g, share)
+        ids = {"random": choose.hashed_sample(g, len(kept)), "every_jth": choose.every_jth(g, max(2, round(len(c.ids) / len(kept))), order="hash")}
+        choices[f"rule {share}"] = np.array(kept)
+        choices |= {f"{kind} {share}": np.searchsorted(c.ids, [x.node_id for x in nodes.collect()]) for kind, nodes in ids.items()}
+    sp = search.space(g, "length", embed.build(g, r, "length"), graph=c)
+    return _by_choice(search.run_choices(query_set(g.nodes), sp, choices), choices, sp.fwd.shape[1])
+
+
+def _w_tradeoff(spark, sf_dir, name="customer", rows_cols=((2, 2), (3, 3), (5, 5), (5, 9), (9, 10)), shares=(1.0, 0.5, 0.33)) -> DataFrame:
+    """Memory against accessed nodes: numbers of references x shares of kept nodes."""
+    g = net(spark, sf_dir, name)
+    c, out = csr(g, "length"), None
+    choices = {f"share {x}": np.arange(len(c.ids)) if x == 1 else np.array(_share(c, g, x)) for x in shares}
     for rows, cols in rows_cols:
-        r = refs.grid(g, rows, cols)
-        emb, k = embed.build(g, r, "length").cache(), r.count()
-        for eps, kept in kepts.items():
-            row = _sparse_row(g, q, c, emb, kept, "length", {"k": k, "eps": eps or 0}).select("k", "eps", (F.col("n_embedded") * k * 8).alias("bytes"), (F.col("accessed_surround") + F.col("accessed_forward")).alias("accessed_total"), "mismatches")
-            out = row if out is None else out.unionByName(row)
+        sp = search.space(g, "length", embed.build(g, refs.grid(g, rows, cols), "length"), graph=c)
+        row = _by_choice(search.run_choices(query_set(g.nodes), sp, choices), choices, sp.fwd.shape[1])
+        out = row if out is None else out.unionByName(row)
     return out
 
 
@@ -547,6 +577,9 @@ SELECT a.s AS r, count(*) AS pairs FROM exact a JOIN exact b ON a.s = b.s AND a.
         "w_sparse_random": (partial(_w_sparse, kind="random"), None),
         "w_sparse_every_jth": (partial(_w_sparse, kind="every_jth"), None),
         "w_tradeoff_city": (_w_tradeoff, None),
+        "w_tradeoff_continent": (partial(_w_tradeoff, name="orders", rows_cols=((2, 2), (5, 9), (10, 10)), shares=(1.0, 0.15)), None),
+        "w_shares_city": (_w_shares, None),
+        "w_shares_continent": (partial(_w_shares, name="orders", rows=5, cols=9, shares=(0.15, 0.33, 0.5)), None),
         "w_euclid_vs_refs": (_euclid_vs_refs, _euclid_vs_refs_sql()),
         "w_seed_spread": (_seed_spread, _seed_spread_sql()),
         "w_trade_graph": (_trade_search, None),

@@ -76,6 +76,26 @@ def test_rule_beats_random_of_equal_size(city):
     assert ours < chance
 
 
+def test_choices_in_one_job_equal_single_runs(city):
+    g, c, q, emb, exact = city
+    chosen = {"gap": np.array(choose.pick_gap(c, 400)), "few": np.arange(0, 1500, 40)}
+    got = search.run_choices(q, search.space(g, "length", emb, graph=c), chosen).collect()
+    assert len(got) == 1200 and all(r.cost == exact[r.qid] for r in got)
+    full = {r.qid: r.accessed_total for r in search.run_astar(q, search.space(g, "length", emb, graph=c), "refs").collect()}
+    assert {r.qid: r.accessed_total for r in got if r.choice == "full"} == full
+    for name, kept in chosen.items():
+        rows = emb.where(F.col("node_id").isin([int(c.ids[i]) for i in kept]))
+        alone = {r.qid: (r.accessed_surround, r.accessed_forward) for r in search.run_hybrid(q, search.space(g, "length", rows, graph=c)).collect()}
+        assert {r.qid: (r.accessed_surround, r.accessed_forward) for r in got if r.choice == name} == alone
+
+
+def test_budget_is_kept_and_nearly_used(city):
+    g, c, *_ = city
+    for share in (0.33, 0.5):
+        _, kept = choose.for_budget(g, "length", 9, int(share * 1500 * 72), graph=c)
+        assert share * 1500 * 0.9 <= len(kept) <= share * 1500
+
+
 def test_grid_beats_random_and_margin_stalls(city):
     g, c, q, *_ = city
 
