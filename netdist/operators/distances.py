@@ -37,20 +37,20 @@ def waves(g: RoadGraph, sources: DataFrame, attr: str, direction: str = "from",
     spark = g.nodes.sparkSession
     _checkpoint_dir(spark)
     arcs = (g if direction == "from" else g.reverse()).attr(attr).repartition("src").cache()
-    settled = sources.select("s", F.col("s").alias("node_id"), F.lit(0).cast("long").alias("d")).checkpoint()
+    settled = cut(sources.select("s", F.col("s").alias("node_id"), F.lit(0).cast("long").alias("d")))
     open_, rounds = settled, 0
     while not open_.isEmpty():
         step = open_.join(arcs, F.col("node_id") == F.col("src")).groupBy("s", F.col("dst").alias("node_id")).agg(F.min(F.col("d") + F.col("w")).cast("long").alias("e"))
         if limit is not None:
             step = step.where(F.col("e") <= limit)
-        better = step.join(settled, ["s", "node_id"], "left").where(F.col("d").isNull() | (F.col("e") < F.col("d"))).select("s", "node_id", F.col("e").alias("d")).checkpoint()
+        better = cut(step.join(settled, ["s", "node_id"], "left").where(F.col("d").isNull() | (F.col("e") < F.col("d"))).select("s", "node_id", F.col("e").alias("d")))
         settled = settled.join(better.select("s", "node_id"), ["s", "node_id"], "left_anti").unionByName(better)
         rounds += 1
         if rounds % CUT_EVERY == 0:
-            settled = settled.checkpoint()
+            settled = cut(settled)
         open_ = better
     arcs.unpersist()
-    return settled.checkpoint()
+    return cut(settled)
 
 
 def _checkpoint_dir(spark) -> None:
@@ -61,6 +61,21 @@ def _checkpoint_dir(spark) -> None:
         spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or "file://" + os.path.join(tempfile.gettempdir(), "checkpoints"))
 
 
+def cut(df: DataFrame) -> DataFrame:
+    """df written below the checkpoint folder and read again.
+
+    Unlike a checkpoint it drops the constraints that Catalyst derives from a plan: in a loop they
+    grow with every round, until planning a join of a dozen rows takes minutes.
+    """
+    import uuid
+
+    spark = df.sparkSession
+    _checkpoint_dir(spark)
+    path = f"{spark.sparkContext.getCheckpointDir()}/rounds/{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
 def floyd(g: RoadGraph, attr: str, most: int = 2_000) -> DataFrame:
     """All-pairs distances by the cubic recurrence, in one task, for at most ``most`` nodes."""
     n = g.nodes.count()
@@ -85,12 +100,12 @@ def component_labels(g: RoadGraph) -> DataFrame:
     _checkpoint_dir(g.nodes.sparkSession)
     e = g.edges.select("src", "dst")
     both = e.unionByName(e.select(F.col("dst").alias("src"), F.col("src").alias("dst"))).distinct().cache()
-    labels = g.nodes.select("node_id", F.col("node_id").alias("label")).checkpoint()
+    labels = cut(g.nodes.select("node_id", F.col("node_id").alias("label")))
     while True:
         near = both.join(labels, F.col("src") == F.col("node_id")).groupBy("dst").agg(F.min("label").alias("m"))
         step = labels.join(near, F.col("node_id") == F.col("dst"), "left").select("node_id", F.least("label", F.coalesce("m", "label")).alias("next"), "label")
         # jump: a label's own label is at least as good
-        after = step.join(step.select(F.col("node_id").alias("j"), F.col("next").alias("jump")), F.col("next") == F.col("j")).select("node_id", F.least("next", "jump").alias("label"), F.col("label").alias("old")).checkpoint()
+        after = cut(step.join(step.select(F.col("node_id").alias("j"), F.col("next").alias("jump")), F.col("next") == F.col("j")).select("node_id", F.least("next", "jump").alias("label"), F.col("label").alias("old")))
         labels = after.select("node_id", "label")
         if after.where("label <> old").isEmpty():
             both.unpersist()

@@ -165,6 +165,18 @@ def test_frontier_agrees_with_the_local_executor(spark):
         assert r.path[0] == a[r.qid].s and r.path[-1] == a[r.qid].t
 
 
+def test_frontier_on_many_hops(spark):
+    g = net(spark, D, "supplier")
+    q = query_set(g.nodes, 2, 2)
+    exact = {r.qid: r.cost for r in search.run_astar(q, search.space(g, "length")).collect()}
+    got, labels = frontier.search(g, q, "length", embed.build(g, refs.grid(g, 3, 3), "length"))
+    assert {r.qid: r.cost for r in got.collect()} == exact
+    w = {(r.src, r.dst): r.w for r in g.attr("length").collect()}
+    paths = {r.qid: r.path for r in frontier.unwind(labels, q).collect()}
+    assert {k: sum(w[a] for a in zip(p, p[1:])) for k, p in paths.items()} == exact
+    assert max(map(len, paths.values())) >= 8
+
+
 def test_waves_equal_local_distances_and_stop_at_a_limit(spark):
     g = net(spark, "/root/testdata/sf0.001", "supplier")
     s = spark.createDataFrame([(0,), (7,)], "s long")
