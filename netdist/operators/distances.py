@@ -64,8 +64,8 @@ def _checkpoint_dir(spark) -> None:
 def cut(df: DataFrame) -> DataFrame:
     """df written below the checkpoint folder and read again.
 
-    Unlike a checkpoint it drops the constraints that Catalyst derives from a plan: in a loop they
-    grow with every round, until planning a join of a dozen rows takes minutes.
+    Unlike a checkpoint it drops the constraints that Catalyst derives from a plan. Loops over
+    checkpoints became slower with each round (a join of nine rows took 16 s); these did not.
     """
     import uuid
 
