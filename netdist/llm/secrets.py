@@ -55,12 +55,9 @@ class Layer:
         self.text, self.starts, self.ends = text, starts, ends
 
 
-def _readable(raw: bytes) -> str | None:
-    try:
-        text = raw.decode("utf-8")
-    except UnicodeDecodeError:
-        return None
-    return text if text and all(c.isprintable() or c in "\t\r\n" for c in text) else None
+def _readable(raw: bytes) -> str:
+    """Bytes as the characters of the same number: patterns are ASCII and find the readable stretches."""
+    return raw.decode("latin-1")
 
 
 def _inflated(raw: bytes) -> bytes | None:
@@ -112,12 +109,9 @@ def _from_base64(layer: Layer):
         if inner is not None and (text := _readable(inner)):
             yield Layer(text, [a] * len(text), [b] * len(text))
         elif inner is None and (text := _readable(raw)):
-            starts, ends, k = [], [], 0
-            for c in text:  # three bytes come from four characters
-                n = len(c.encode())
-                starts.append(layer.starts[m.start() + k // 3 * 4])
-                ends.append(layer.ends[min(m.end() - 1, m.start() + (k + n - 1) // 3 * 4 + 3)])
-                k += n
+            # three bytes come from four characters
+            starts = [layer.starts[m.start() + k // 3 * 4] for k in range(len(text))]
+            ends = [layer.ends[min(m.end() - 1, m.start() + k // 3 * 4 + 3)] for k in range(len(text))]
             yield Layer(text, starts, ends)
 
 

@@ -303,6 +303,27 @@ def test_op9_decodes_nested_layers(spark):
     assert got[1].spans == "assign:0:25,access:26:44,hex:45:61" and got[2].spans == ""
 
 
+def _assigned(text):
+    return [s for s in secrets.all_spans(text)[1] if s[1] == 0]
+
+
+def _in_base64(content):
+    import base64
+
+    return base64.b64encode(content if isinstance(content, bytes) else content.encode()).decode()
+
+
+SECRET = "password=abcdef123456ghij"
+
+
+def test_op9_decodes_layers_with_odd_characters():
+    for odd in ("\xa0", "\ufeff", "\u200b", "\xad", "\f", "\x1b[0m", "\0"):
+        for text in (odd + SECRET, SECRET + odd):
+            assert _assigned(f"see {_in_base64(text)} now") and _assigned("see " + "".join(f"%{b:02X}" for b in text.encode())), repr(odd)
+        assert _assigned(f"see {_in_base64(zlib.compress((odd + 'filler text ' * 5 + SECRET).encode()))} now"), repr(odd)
+    assert _assigned(f"see {_in_base64(bytes([255, 254]) + SECRET.encode())} now")
+
+
 def test_secret_base_matches_plain_patterns():
     import re
 
