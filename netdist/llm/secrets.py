@@ -1,21 +1,23 @@
 """Secret scan with a recursive decoding worklist.
 
 The raw text is the first layer. Each layer is scanned, then every encoded stretch of it (percent
-escapes, Unicode escapes, base64, and compressed bytes under base64) is decoded into a layer of
-its own that remembers, for each character, the stretch of the original text it came from. Layers
-are taken from a worklist until none is left; a layer whose text was seen before is not taken
-again, so cycles end. Matches in inner layers are reported at their place in the original text.
+escapes, Unicode escapes, base64, and compressed bytes in decoded layers) is decoded into a layer of its own that remembers, for each character, the
+stretch of the original text it came from. Bytes become the characters of the same number, so no
+layer is refused: patterns and encodings are ASCII and find the readable stretches between others.
+Layers are taken from a worklist until none is left; a layer seen before at the same place is not
+taken again, so cycles end. Matches in inner layers are reported at their place in the original
+text. Compressed content is scanned while it is inflated, whatever its size, and as far as it goes.
 """
 
 from __future__ import annotations
 
-import base64
 import binascii
 import hashlib
 import re
 import zlib
 from urllib.parse import unquote_to_bytes
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
@@ -23,8 +25,8 @@ from netdist.llm.common import table
 
 # Kinds in their listed order.
 KINDS = ("assign", "access", "hex")
-#: Decompressed bytes of one stretch beyond which it is held to be no text (bombs).
-MOST_INFLATED = 16_000_000
+#: Compressed bytes fed, and inflated bytes scanned, at once; consecutive scans share OVERLAP bytes.
+FEED, PIECE, OVERLAP = 1 << 16, 4_000_000, 1 << 16
 
 _ASSIGN = re.compile(r"(?ia:password|passwd|secret|token|api_?key)[\"']? *[:=] *[\"']?([A-Za-z0-9+/_.=-]+)")
 _WORDS = ("passw", "secret", "token", "api")
@@ -33,7 +35,9 @@ _HEX = re.compile(r"[0-9a-f]{16,}")
 _PERCENT = re.compile(r"%[0-9A-Fa-f]{2}")
 _PERCENTS = re.compile(r"(?:%[0-9A-Fa-f]{2})+")
 _ESCAPE = re.compile(r"\\u\{([0-9A-Fa-f]{1,6})\}|\\u([0-9A-Fa-f]{4})|\\x([0-9A-Fa-f]{2})|&#x([0-9A-Fa-f]{1,6});")
-_BASE64 = re.compile(r"[A-Za-z0-9+/_-]{16,}={0,2}")
+_BASE64 = re.compile(r"[A-Za-z0-9+/_-]{16,}+={0,2}")
+#: First bytes of gzip and of zlib without a preset dictionary.
+_PACKED = re.compile(b"\x1f\x8b\x08|" + b"|".join(re.escape(bytes([c, f])) for c in range(8, 128, 16) for f in range(256) if not (c * 256 + f) % 31 and not f & 32))
 
 
 def base_spans(text: str) -> list[tuple[int, int, int]]:
@@ -55,40 +59,69 @@ class Layer:
         self.text, self.starts, self.ends = text, starts, ends
 
 
-def _readable(raw: bytes) -> str:
-    """Bytes as the characters of the same number: patterns are ASCII and find the readable stretches."""
-    return raw.decode("latin-1")
+def _inflated(raw: bytes, at: int):
+    """(content, end of the bytes read, whether the stream ended) by pieces, of the zlib or gzip stream at ``at``.
 
-
-def _inflated(raw: bytes) -> bytes | None:
-    """Contents of zlib or gzip bytes; None if they are neither or unreasonably large."""
-    try:
-        d = zlib.decompressobj(47)
-        out = d.decompress(raw, MOST_INFLATED)
-        return out if d.eof and out else None
-    except zlib.error:
-        return None
+    A cut or damaged stream gives what comes before the cut (False) or the damage (None).
+    """
+    d, last = zlib.decompressobj(47), at
+    for last in range(at, len(raw), FEED):
+        data = raw[last : last + FEED]
+        while data and not d.eof:
+            before = d.copy()
+            try:
+                out, data = d.decompress(data, PIECE), d.unconsumed_tail
+            except zlib.error:
+                good = []
+                try:  # byte by byte up to the damage
+                    for k in range(len(data)):
+                        good.append(before.decompress(data[k : k + 1]))
+                except zlib.error:
+                    pass
+                yield b"".join(good), min(last + FEED, len(raw)) - len(data) + len(good) + 1, None
+                return
+            if out and not d.eof:
+                yield out, None, False
+            elif d.eof:
+                yield out, min(last + FEED, len(raw)) - len(d.unused_data), True
+        if d.eof:
+            return
+    yield d.flush(), len(raw), False
+
+
+def _kinds_inflated(raw: bytes, at: int, known: dict) -> tuple[set[int], int, bool | None]:
+    """Kinds of secrets in the stream at ``at``, and the last end and state that _inflated gives."""
+    kinds, window, enough, end, done = set(), b"", PIECE, at + 1, None
+    for piece, end, done in _inflated(raw, at):
+        window += piece
+        if len(window) >= enough:
+            spans, begun = _decoded(window.decode("latin-1"), known)
+            kinds |= {k for _, k, _ in spans}
+            # kept: the overlap, blanks that a match may reach over, and compressed stretches that go on
+            cut = len(window[: max(0, len(window) - OVERLAP)].rstrip(b" :='\"")) - OVERLAP
+            window = window[max(0, min(begun, cut)) :]
+            enough = 2 * len(window) + PIECE
+    if window:
+        kinds |= {k for _, k, _ in _decoded(window.decode("latin-1"), known)[0]}
+    return kinds, end, done
 
 
 def _escapes(layer: Layer, pattern: re.Pattern, value) -> Layer | None:
     """The layer with every match of pattern replaced by value(match); None if it has none."""
-    text, out, starts, ends, end = [], None, [], [], 0
+    text, starts, ends, end = [], [], [], 0
     for m in pattern.finditer(layer.text):
         new = value(m)
         if new is None:
             continue
-        text.append(layer.text[end : m.start()])
-        starts += layer.starts[end : m.start()]
-        ends += layer.ends[end : m.start()]
-        text.append(new)
-        starts += [layer.starts[m.start()]] * len(new)
-        ends += [layer.ends[m.end() - 1]] * len(new)
-        end, out = m.end(), True
-    return Layer("".join([*text, layer.text[end:]]), [*starts, *layer.starts[end:]], [*ends, *layer.ends[end:]]) if out else None
+        text += [layer.text[end : m.start()], new]
+        starts += [layer.starts[end : m.start()], np.full(len(new), layer.starts[m.start()])]
+        ends += [layer.ends[end : m.start()], np.full(len(new), layer.ends[m.end() - 1])]
+        end = m.end()
+    return Layer("".join([*text, layer.text[end:]]), np.concatenate([*starts, layer.starts[end:]]), np.concatenate([*ends, layer.ends[end:]])) if end else None
 
 
-def _from_percents(m: re.Match) -> str | None:
-    return _readable(unquote_to_bytes(m.group()))
+def _from_percents(m: re.Match) -> str:
+    return unquote_to_bytes(m.group()).decode("latin-1")
 
 
 def _from_escape(m: re.Match) -> str | None:
@@ -96,43 +129,68 @@ def _from_escape(m: re.Match) -> str | None:
     return chr(code) if code < 0x110000 and not 0xD800 <= code < 0xE000 else None
 
 
+def _runs(text: str):
+    """(characters, their indices in text) of base64 runs."""
+    for m in _BASE64.finditer(text):
+        yield m.group(), np.arange(m.start(), m.end())
+
+
+def _telling(text: str) -> bool:
+    """Whether a decoded text holds anything to report or to decode."""
+    return bool(base_spans(text) or _PERCENT.search(text) or _ESCAPE.search(text) or _PACKED.search(text.encode("latin-1")) or next(_runs(text), None))
+
+
 def _from_base64(layer: Layer):
-    for m in _BASE64.finditer(layer.text):
-        body = m.group().rstrip("=").replace("-", "+").replace("_", "/")
-        body = body[: len(body) - (len(body) % 4 == 1)]
-        try:
-            raw = base64.b64decode(body + "=" * (-len(body) % 4))
-        except (binascii.Error, ValueError):
-            continue
-        a, b = layer.starts[m.start()], layer.ends[m.end() - 1]
-        inner = _inflated(raw)
-        if inner is not None and (text := _readable(inner)):
-            yield Layer(text, [a] * len(text), [b] * len(text))
-        elif inner is None and (text := _readable(raw)):
-            # three bytes come from four characters
-            starts = [layer.starts[m.start() + k // 3 * 4] for k in range(len(text))]
-            ends = [layer.ends[min(m.end() - 1, m.start() + k // 3 * 4 + 3)] for k in range(len(text))]
-            yield Layer(text, starts, ends)
+    for run, at in _runs(layer.text):
+        run = run.rstrip("=").replace("-", "+").replace("_", "/")
+        for phase in range(1):
+            body = run[phase : len(run) - ((len(run) - phase) % 4 == 1)]
+            text = binascii.a2b_base64(body + "=" * (-len(body) % 4)).decode("latin-1")
+            if _telling(text):  # three bytes come from four characters
+                first = phase + np.arange(len(text)) // 3 * 4
+                yield Layer(text, layer.starts[at[first]], layer.ends[at[np.minimum(first + 3, len(at) - 1)]])
+
+
+def _decoded(text: str, known: dict) -> tuple[set[tuple[int, int, int]], int]:
+    """(spans of the text and of all its layers, start of the first compressed stretch that goes on after it).
+
+    known: results by text, also that of a text under work, which stays empty until it is done.
+    """
+    name = hashlib.sha256(text.encode("utf-8", "surrogatepass")).digest()
+    if name in known:
+        return known[name]
+    known[name] = set(), len(text)
+    found, begun = set(base_spans(text)), len(text)
+    work, seen = [Layer(text, np.arange(len(text)), np.arange(1, len(text) + 1))], set()
+    while work:
+        layer = work.pop()
+        raw, at = layer.text.encode("latin-1", "replace"), 0
+        while m := _PACKED.search(raw, at):
+            kinds, end, done = _kinds_inflated(raw, m.start(), known)
+            found |= {(int(layer.starts[m.start()]), kind, int(layer.ends[min(end, len(raw)) - 1])) for kind in kinds}
+            if done is False:
+                begun = min(begun, int(layer.starts[m.start()]))
+            at = end if done else m.start() + 1
+        inner = [x for x in (_escapes(layer, _PERCENTS, _from_percents), _escapes(layer, _ESCAPE, _from_escape)) if x]
+        for new in (*inner, *_from_base64(layer)):
+            if not new.text or (key := (hashlib.sha256(new.text.encode("utf-8", "surrogatepass")).digest(), int(new.starts[0]), int(new.ends[-1]))) in seen:
+                continue
+            seen.add(key)
+            work.append(new)
+            found |= {(int(new.starts[a]), kind, int(new.ends[b - 1])) for a, kind, b in base_spans(new.text)}
+    known[name] = found, begun
+    return known[name]
 
 
 def all_spans(text: str) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, int]]]:
     """(base spans, base and decoded spans) of one text, each sorted."""
     base = base_spans(text)
-    found = set(base)
-    encoded = _PERCENT.search(text) or "\\" in text and _ESCAPE.search(text) or "&#x" in text or _BASE64.search(text)
-    if encoded:
-        work, seen = [Layer(text, range(len(text)), range(1, len(text) + 1))], {hashlib.sha256(text.encode()).digest()}
-        while work:
-            layer = work.pop()
-            inner = [x for x in (_escapes(layer, _PERCENTS, _from_percents), _escapes(layer, _ESCAPE, _from_escape)) if x]
-            for new in (*inner, *_from_base64(layer)):
-                if (key := hashlib.sha256(new.text.encode("utf-8", "surrogatepass")).digest()) in seen:
-                    continue
-                seen.add(key)
-                work.append(new)
-                found |= {(new.starts[a], kind, new.ends[b - 1]) for a, kind, b in base_spans(new.text)}
+    if not (_PERCENT.search(text) or "\\" in text and _ESCAPE.search(text) or "&#x" in text or next(_runs(text), None)):
+        return base, base
     # a decoded match that lies in a base span of its kind is that span, seen through an encoding
-    extra = [s for s in found.difference(base) if not any(k == s[1] and a <= s[0] and s[2] <= b for a, k, b in base)]
+    extra = [s for s in _decoded(text, {})[0].difference(base) if not any(k == s[1] and a <= s[0] and s[2] <= b for a, k, b in base)]
+    # and one that lies in a longer one is a part of it, such as a line of wrapped base64
+    extra = [s for s in extra if not any(k == s[1] and (a, b) != (s[0], s[2]) and a <= s[0] and s[2] <= b for a, k, b in extra)]
     return base, sorted([*base, *extra])
 
 

@@ -324,6 +324,23 @@ def test_op9_decodes_layers_with_odd_characters():
     assert _assigned(f"see {_in_base64(bytes([255, 254]) + SECRET.encode())} now")
 
 
+def test_op9_scans_large_cut_and_damaged_compressed_text(monkeypatch):
+    words = "".join(random.Random(9).choices("abcdefgh ijk", k=300))
+    for content in (SECRET + " " + "filler text " * 1_500_000, "filler text " * 1_500_000 + SECRET):
+        assert _assigned(f"see {_in_base64(zlib.compress(content.encode()))} now")
+    packed = zlib.compress((SECRET + words + words[::-1]).encode())
+    assert _assigned(f"see {_in_base64(packed[:-40])} now")
+    assert _assigned(f"see {_in_base64(packed[:-9] + bytes([255] * 9))} now")
+    both = f"see {_in_base64(packed)} and {_in_base64(packed)} now"
+    assert len(_assigned(both)) == 2
+    monkeypatch.setattr(secrets, "PIECE", 200)
+    monkeypatch.setattr(secrets, "OVERLAP", 100)
+    for n in range(150, 400, 7):  # matches and inner streams over the border of two scans
+        assert _assigned(f"see {_in_base64(zlib.compress((words * 2)[:n].encode() + b' ' + SECRET.encode()))} now"), n
+        assert _assigned(f"see {_in_base64(zlib.compress(b'token' + b' ' * n + b'= ' + b'abcdef123456ghij'))} now"), n
+        assert _assigned(f"see {_in_base64(zlib.compress((words[:n] + ' ' + _in_base64(zlib.compress((words * 2 + words[::-1] + SECRET).encode()))).encode()))} now"), n
+
+
 def test_secret_base_matches_plain_patterns():
     import re
 
