@@ -1,7 +1,8 @@
 """Secret scan with a recursive decoding worklist.
 
 The raw text is the first layer. Each layer is scanned, then every encoded stretch of it (percent
-escapes, Unicode escapes, base64, and compressed bytes in decoded layers) is decoded into a layer of its own that remembers, for each character, the
+escapes, Unicode escapes, base64 at each of its four phases and over line breaks, and compressed
+bytes in decoded layers) is decoded into a layer of its own that remembers, for each character, the
 stretch of the original text it came from. Bytes become the characters of the same number, so no
 layer is refused: patterns and encodings are ASCII and find the readable stretches between others.
 Layers are taken from a worklist until none is left; a layer seen before at the same place is not
@@ -36,6 +37,9 @@ _PERCENT = re.compile(r"%[0-9A-Fa-f]{2}")
 _PERCENTS = re.compile(r"(?:%[0-9A-Fa-f]{2})+")
 _ESCAPE = re.compile(r"\\u\{([0-9A-Fa-f]{1,6})\}|\\u([0-9A-Fa-f]{4})|\\x([0-9A-Fa-f]{2})|&#x([0-9A-Fa-f]{1,6});")
 _BASE64 = re.compile(r"[A-Za-z0-9+/_-]{16,}+={0,2}")
+_BREAK = r"[ \t]*+(?:\r?\n|\r|(?:\\r)?\\n)[ \t>]*+"
+_WRAPPED = re.compile(rf"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]++(?:{_BREAK}[A-Za-z0-9+/_-]++)++={{0,2}}")
+_RUN = re.compile(rf"{_BREAK}|[A-Za-z0-9+/_=-]++")
 #: First bytes of gzip and of zlib without a preset dictionary.
 _PACKED = re.compile(b"\x1f\x8b\x08|" + b"|".join(re.escape(bytes([c, f])) for c in range(8, 128, 16) for f in range(256) if not (c * 256 + f) % 31 and not f & 32))
 
@@ -130,9 +134,13 @@ def _from_escape(m: re.Match) -> str | None:
 
 
 def _runs(text: str):
-    """(characters, their indices in text) of base64 runs."""
+    """(characters, their indices in text) of base64 runs, and of runs joined over line breaks."""
     for m in _BASE64.finditer(text):
         yield m.group(), np.arange(m.start(), m.end())
+    for m in _WRAPPED.finditer(text) if "\n" in text or "\r" in text or "\\n" in text else ():
+        lines = [r for r in _RUN.finditer(text, m.start(), m.end()) if r.group()[0] not in " \t\r\n\\"]
+        if sum(r.end() - r.start() for r in lines) >= 16:
+            yield "".join(r.group() for r in lines), np.concatenate([np.arange(r.start(), r.end()) for r in lines])
 
 
 def _telling(text: str) -> bool:
@@ -143,7 +151,7 @@ def _telling(text: str) -> bool:
 def _from_base64(layer: Layer):
     for run, at in _runs(layer.text):
         run = run.rstrip("=").replace("-", "+").replace("_", "/")
-        for phase in range(1):
+        for phase in range(4):
             body = run[phase : len(run) - ((len(run) - phase) % 4 == 1)]
             text = binascii.a2b_base64(body + "=" * (-len(body) % 4)).decode("latin-1")
             if _telling(text):  # three bytes come from four characters

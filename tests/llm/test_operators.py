@@ -341,6 +341,25 @@ def test_op9_scans_large_cut_and_damaged_compressed_text(monkeypatch):
         assert _assigned(f"see {_in_base64(zlib.compress((words[:n] + ' ' + _in_base64(zlib.compress((words * 2 + words[::-1] + SECRET).encode()))).encode()))} now"), n
 
 
+def test_op9_finds_base64_at_any_phase_and_over_line_ends():
+    words = "".join(random.Random(9).choices("abcdefgh ijk", k=300))
+    packed = _in_base64(zlib.compress((words + SECRET).encode()))
+    for before in ("x/", "key_", "id-", "https://h.example/f/", "a", "ab", "abc"):
+        for inner in (_in_base64(SECRET), packed):
+            (a, _, b), *more = _assigned(before + inner)
+            assert (a, b) == (len(before), len(before + inner)) and not more
+    for n in range(40, 60):
+        coded = _in_base64(words[:n] + SECRET + words)
+        for width, end in ((76, "\n"), (64, "\r\n"), (12, "\n"), (76, "\\n")):
+            for whole in (coded, packed):
+                text = "see " + end.join(whole[i : i + width] for i in range(0, len(whole), width)) + " now"
+                assert len(_assigned(text)) == 1, (n, width)
+    hidden = secrets.redacted("see\n" + "\n".join(coded[i : i + 76] for i in range(0, len(coded), 76)))
+    assert "[SECRET]" in hidden and SECRET not in hidden
+    once = _in_base64(SECRET)
+    assert len(_assigned(f"see {once} and {once} now")) == 2
+
+
 def test_secret_base_matches_plain_patterns():
     import re
 
