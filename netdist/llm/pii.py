@@ -1,10 +1,12 @@
 """Personal data: base patterns plus bootstrapped contextual extraction.
 
 Base spans (email, ip, card, phone) are the seeds. The words around each seed make lexical
-patterns; identifier-like strings that no base pattern takes are candidate instances. Spark scores
-the pattern-instance graph in rounds: a pattern's confidence for a kind is the score its instances
-carry over the instances it meets, an unseen instance scores by the patterns that meet it. Unseen
-instances of high score in high-confidence patterns become further spans. Base spans always stay.
+patterns; identifier-like strings that no base pattern takes are candidate instances. Spark grows
+the set of known instances over the pattern-instance graph: a pattern's confidence for a kind is
+the share of known instances of that kind, instances that cannot be of the kind count against it
+whole and undecided ones a little. Unseen instances in high-confidence patterns become known, which
+can only raise confidences, until none is added: the least fixpoint, whatever the order or the
+number of rounds. They are the further spans. Base spans always stay.
 
 Every text is scanned whole and in linear time. Only spans, hashes and short contexts leave the
 scan; scores are group-bys over distinct edges, so a pattern that meets a third of the corpus is
@@ -25,8 +27,10 @@ from netdist.llm.common import stored, table
 
 # Kinds in their listed order.
 KINDS = ("email", "ip", "card", "phone")
-#: A pattern needs this many distinct seed instances of a kind, and this confidence.
-LEAST_SEEDS, LEAST_CONFIDENCE, ROUNDS = 3, 0.8, 3
+#: A pattern needs this many distinct known instances of a kind, and this confidence.
+LEAST_SEEDS, LEAST_CONFIDENCE = 3, 0.8
+#: How much an instance that may be of a kind, but isn't known to be, counts against a pattern.
+UNDECIDED = 0.1
 #: Characters on each side from which context words are taken.
 REACH = 64
 
@@ -147,7 +151,7 @@ def _scan(batches):
         yield pa.RecordBatch.from_arrays([pa.array(rows["rid"], pa.int64()), batch.column(0), pa.array(rows["base"], pa.list_(_SPAN)), pa.array(rows["sha"], pa.string()), pa.array(rows["edges"], pa.list_(_EDGES))], names=["rid", "doc_id", "base", "base_sha256", "edges"])
 
 
-def discover(edges: DataFrame, rounds: int = ROUNDS) -> DataFrame:
+def discover(edges: DataFrame) -> DataFrame:
     """(pattern, instance, kind) of accepted unseen instances, from distinct edges with seed kinds.
 
     edges: pattern, instance, kind (-1: not a seed), fit (bit k: has the build of kind k).
@@ -155,22 +159,28 @@ def discover(edges: DataFrame, rounds: int = ROUNDS) -> DataFrame:
     seeds = edges.where("kind >= 0").select("pattern", "instance", "kind").distinct()
     unseen = edges.where("kind < 0").select("pattern", "instance", "fit").distinct()
     met = edges.groupBy("pattern").agg(F.count_distinct("instance").alias("met"))
-    # a pattern without enough seeds of a kind never grows confident, so its edges end here
-    strong = seeds.groupBy("pattern", "kind").agg(F.count("*").alias("seeded")).where(F.col("seeded") >= LEAST_SEEDS).join(met, "pattern")
-    strong = stored(strong, "pii-patterns")
-    graph = stored(unseen.join(strong.select("pattern", "kind"), "pattern").where(F.expr("(shiftright(fit, kind) & 1) = 1")).select("pattern", "instance", "kind"), "pii-graph")
+    kinds = F.explode(F.array(*map(F.lit, range(len(KINDS))))).alias("kind")
+    may_be = unseen.select("pattern", "instance", "fit", kinds).where(F.expr("(shiftright(fit, kind) & 1) = 1")).select("pattern", "instance", "kind")
+    seeded = seeds.groupBy("pattern", "kind").agg(F.count("*").alias("seeded"))
+    strong = may_be.groupBy("pattern", "kind").agg(F.count("*").alias("open")).join(seeded, ["pattern", "kind"], "left").join(met, "pattern").select("pattern", "kind", "open", F.coalesce("seeded", F.lit(0)).alias("seeded"), "met")
+    # a pattern that would not be confident with all its open instances known never is: its edges end here
+    most = F.col("seeded") + F.col("open")
+    strong = stored(strong.where((most >= LEAST_SEEDS) & (most >= LEAST_CONFIDENCE * F.col("met"))), "pii-patterns")
+    graph = stored(may_be.join(strong.select("pattern", "kind"), ["pattern", "kind"]), "pii-graph")
     if graph.isEmpty():
-        return graph
-    score = graph.select("instance", "kind").distinct().withColumn("score", F.lit(0.0))
-    for _ in range(rounds):
-        carried = graph.join(score, ["instance", "kind"]).groupBy("pattern", "kind").agg(F.sum("score").alias("carried"))
-        confidence = strong.join(carried, ["pattern", "kind"], "left").select("pattern", "kind", ((F.col("seeded") + F.coalesce("carried", F.lit(0.0))) / F.col("met")).alias("confidence"))
-        # noisy-or over the patterns that meet an instance
-        score = graph.join(confidence, ["pattern", "kind"]).groupBy("instance", "kind").agg((1 - F.exp(F.sum(F.log(F.greatest(F.lit(1e-9), 1 - F.col("confidence")))))).alias("score"))
-        score = stored(score, "pii-scores")
-    carried = graph.join(score, ["instance", "kind"]).groupBy("pattern", "kind").agg(F.sum("score").alias("carried"))
-    sure = strong.join(carried, ["pattern", "kind"], "left").where((F.col("seeded") + F.coalesce("carried", F.lit(0.0))) / F.col("met") >= LEAST_CONFIDENCE).select("pattern", "kind")
-    return graph.join(sure, ["pattern", "kind"]).join(score.where(F.col("score") >= LEAST_CONFIDENCE), ["instance", "kind"]).select("pattern", "instance", "kind")
+        return graph.select("pattern", "instance", "kind")
+    gained, before = strong.select("pattern", "kind", F.lit(0).alias("gained")), 0
+    while True:
+        known, still = F.col("seeded") + F.coalesce("gained", F.lit(0)), F.col("open") - F.coalesce("gained", F.lit(0))
+        against = F.greatest(F.lit(0), F.col("met") - F.col("seeded") - F.col("open")) + UNDECIDED * still
+        sure = strong.join(gained, ["pattern", "kind"], "left").where((known >= LEAST_SEEDS) & (known >= LEAST_CONFIDENCE * (known + against))).select("pattern", "kind")
+        accepted = stored(graph.join(sure, ["pattern", "kind"]).select("pattern", "instance", "kind"), "pii-accepted")
+        found = stored(accepted.select("instance", "kind").distinct(), "pii-known")
+        now = found.count()
+        if now == before:
+            return accepted
+        before = now
+        gained = graph.join(found, ["instance", "kind"]).groupBy("pattern", "kind").agg(F.count("*").alias("gained"))
 
 
 def extract(docs: DataFrame) -> DataFrame:

@@ -271,6 +271,22 @@ def test_op1_base_and_discovered(spark):
     assert all(got[k].n_phone == 1 for k in range(30))
 
 
+def test_op1_grows_to_a_fixpoint(spark):
+    """Edges by hand: pattern, instance, kind, fit. Old scores stopped at 0.756, and patterns without three base seeds were cut."""
+    phone = lambda p, i, seed=False: (p, i, 3 if seed else -1, 0 if seed else 8)
+    edges = [phone(1, i, True) for i in range(3)] + [phone(1, i) for i in range(100, 105)]
+    edges += [phone(2, i, True) for i in range(2)] + [phone(2, i) for i in (100, 101, 110)]  # two seeds and found ones
+    edges += [phone(3, i) for i in (102, 103, 104, 120)]  # found ones only
+    for step in range(6):  # a chain of patterns, each known by what the one before it found
+        edges += [phone(10 + step, 200 + 3 * step + k) for k in range(6)]
+    edges += [phone(10, i) for i in (102, 103, 104)]
+    edges += [phone(4, i, True) for i in range(3)] + [phone(4, i) for i in (300, 301)] + [(4, i, -1, 0) for i in (310, 311)]  # two that cannot be phones
+    edges += [phone(5, i, True) for i in range(3)] + [phone(5, i) for i in range(400, 500)]  # three seeds among a hundred others
+    found = pii.discover(spark.createDataFrame(edges, "pattern long, instance long, kind int, fit int"))
+    got = {r.instance for r in found.collect()}
+    assert got == {*range(100, 105), 110, 120, *range(200, 221)}
+
+
 def test_pii_base_matches_plain_patterns():
     import re
 
