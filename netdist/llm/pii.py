@@ -21,7 +21,7 @@ import re
 import pyarrow as pa
 import xxhash
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from netdist.llm.common import stored, table
 
@@ -42,6 +42,13 @@ _CARD = re.compile(r"[0-9](?:[ -]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
 _TOKEN = re.compile(r"\S+")
 _MARK = re.compile(r"[0-9@]")
+_AT = re.compile(r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]++\s{0,3}[(\[]\s?at\s?[)\]]\s{0,3}[A-Za-z0-9-]++(?:(?:\.|\s{0,3}[(\[]\s?dot\s?[)\]]\s{0,3})[A-Za-z0-9-]++)*", re.IGNORECASE | re.ASCII)
+_AT_MARK = re.compile(r"[(\[]\s?at\s?[)\]]", re.IGNORECASE)
+#: Digit groups, and runs of them parted by blanks, dots, brackets, slashes and hyphens.
+_GROUP = re.compile(r"[0-9]++")
+_GROUPS = re.compile(r"(?<!\w)[+(]{0,2}[0-9]++(?:[ \t\xa0\u2009\u202f.()\[\]/-]{1,4}[0-9]++)+(?!\w)")
+#: Digits of the longest kind of number.
+MOST_DIGITS = 19
 _EDGE = ".,;:!?\"'()[]{}<>|"
 
 
@@ -86,23 +93,56 @@ def fits(kind: int, token: str) -> bool:
     """Whether a string has the build of a kind, so that a context alone never makes a span."""
     digits = sum(c in "0123456789" for c in token)
     if kind == 0:
-        return "@" in token or "(at)" in token.lower() or "[at]" in token.lower()
+        return "@" in token or bool(_AT_MARK.search(token))
     if kind == 1:
         return digits >= 4 and sum(c in ".:" for c in token) >= 3
     return digits >= (12 if kind == 2 else 6)
 
 
+def _grouped(text: str, gaps: list[tuple[int, int]]):
+    """(start, end) of numbers written in groups with blanks: from each group on, as many as one number can have."""
+    for low, high in gaps:
+        for m in _GROUPS.finditer(text, low, high):
+            groups = [g.span() for g in _GROUP.finditer(text, m.start(), m.end())]
+            digits, k = 0, 0
+            for i, (a, b) in enumerate(groups):
+                while k < len(groups) and digits + groups[k][1] - groups[k][0] <= MOST_DIGITS:
+                    digits += groups[k][1] - groups[k][0]
+                    k += 1
+                if k > i + 1 and any(c.isspace() for c in text[a : groups[k - 1][1]]):
+                    yield m.start() if i == 0 else a, groups[k - 1][1]
+                if k > i:
+                    digits -= b - a
+                else:
+                    k = i + 1
+
+
 def candidates(text: str, taken: list[tuple[int, int, int]]):
-    """(start, end) of identifier-like strings outside the taken spans."""
-    if not _MARK.search(text):
+    """(start, end) of identifier-like strings outside the taken spans, sorted.
+
+    They are tokens, numbers in groups and addresses with (at) or [at]; one may lie in another.
+    """
+    marked, at = _MARK.search(text), _AT_MARK.search(text)
+    if not (marked or at):
         return
     spans, k = sorted((a, b) for a, _, b in taken), 0
+    gaps, low = [], 0
+    for a, b in spans:
+        if low < a:
+            gaps.append((low, a))
+        low = max(low, b)
+    gaps.append((low, len(text)))
+    some = set(_grouped(text, gaps)) if marked else set()
+    if at:
+        some |= {m.span() for low, high in gaps for m in _AT.finditer(text, low, high)}
     for m in _TOKEN.finditer(text):
-        if not _MARK.search(m.group()):
-            continue
         token = m.group()
+        if not (_MARK.search(token) or at and _AT_MARK.search(token)):
+            continue
         start = m.start() + len(token) - len(token.lstrip(_EDGE))
         end = m.end() - (len(token) - len(token.rstrip(_EDGE)))
+        some.add((start, end))
+    for start, end in sorted(some):
         while k < len(spans) and spans[k][1] <= start:
             k += 1
         if end - start >= 4 and not (k < len(spans) and spans[k][0] < end) and any(fits(i, text[start:end]) for i in range(len(KINDS))):
@@ -187,14 +227,17 @@ def extract(docs: DataFrame) -> DataFrame:
     """doc_id, counts of base spans, base_sha256, spans (base and discovered) for each row.
 
     Null and empty texts have no spans; repeated rows are scanned one by one; an empty table gives
-    no rows; extra columns are not looked at. A discovered span that meets a kept one is left out.
+    no rows; extra columns are not looked at. A discovered span that meets a base span, or lies in
+    another discovered one, is left out.
     """
     scanned = stored(docs.select("doc_id", "text").mapInArrow(_scan, "rid long, doc_id long, base array<struct<start:int,kind:int,end:int>>, base_sha256 string, edges array<struct<pattern:long,instance:long,kind:int,start:int,end:int,fit:int>>"), "pii-scan")
     edges = scanned.select("rid", F.explode("edges").alias("e")).select("rid", "e.*")
     accepted = discover(edges)
     found = edges.where("kind < 0").drop("kind").join(accepted, ["pattern", "instance"]).select("rid", F.struct("start", "kind", "end").alias("s")).distinct()
     # one kind per string: the first listed
-    found = found.groupBy("rid", F.col("s.start").alias("a"), F.col("s.end").alias("b")).agg(F.min("s").alias("s")).groupBy("rid").agg(F.collect_list("s").alias("more"))
+    found = found.groupBy("rid", F.col("s.start").alias("a"), F.col("s.end").alias("b")).agg(F.min("s").alias("s"))
+    reached = F.max("b").over(Window.partitionBy("rid").orderBy("a", F.desc("b")).rowsBetween(Window.unboundedPreceding, -1))
+    found = found.withColumn("reached", reached).where("reached is null or reached < b").groupBy("rid").agg(F.collect_list("s").alias("more"))
     n = lambda k: F.size(F.filter("base", lambda s: s["kind"] == k)).cast("long")
     every = F.array_sort(F.concat("base", F.coalesce("more", F.array().cast("array<struct<start:int,kind:int,end:int>>"))))
     name = lambda s: F.element_at(F.array(*map(F.lit, KINDS)), s["kind"] + 1)

@@ -287,6 +287,27 @@ def test_op1_grows_to_a_fixpoint(spark):
     assert got == {*range(100, 105), 110, 120, *range(200, 221)}
 
 
+def test_op1_finds_grouped_numbers_and_written_out_addresses(spark):
+    rng = random.Random(0)
+    name = lambda: "".join(rng.choices("abcdefghij", k=6))
+    known = [f"{name()} contact phone: +1 (212) 555-{n} today {name()}" for n in range(1000, 1020)]
+    known += [f"{name()} write to: {name()}@example.com today {name()}" for _ in range(20)]
+    known += [f"{name()} card number: 4111 1111 1111 1111 {i} {name()}" for i in "xyz"] + [f"{name()} card number: {c} please {name()}" for c in ("5500 0000 0000 0004", "3400 0000 0000 009", "3000 0000 0000 04", "6011 0000 0000 0004")]
+    unseen = [("contact phone: ", "030 123 456 78", " today"), ("contact phone: ", "(030) 123 45.67", " today"), ("write to: ", "john.doe(at)example.com", " today"), ("write to: ", "jane.doe [at] example.com", " today"), ("card number: ", "4111 1111 1111 1112", " please")]
+    rows = [(k, t, "", "", 0, 0, 0.0) for k, t in enumerate(known)] + [(100 + k, f"some words {a}{b}{c}", "", "", 0, 0, 0.0) for k, (a, b, c) in enumerate(unseen)]
+    got = by_id(pii.extract(frame(spark, rows)))
+    for k, (a, b, _) in enumerate(unseen):
+        kind, start, end = got[100 + k].spans.split(":")
+        assert kind == {"c": "phone", "w": "email"}.get(a[0] if "card" not in a else "", "card") and f"some words {a}{b}"[int(start) : int(end)].lstrip("(") == b.lstrip("("), got[100 + k]
+    # sixty groups in one run: each is in a candidate of at most nineteen digits
+    table = " ".join(str(1000 + i) for i in range(60))
+    some = list(pii.candidates(f"x {table} y", []))
+    assert all(any(a <= 2 + 5 * i and 6 + 5 * i <= b for a, b in some) for i in range(60)) and max(b - a for a, b in some) <= 23
+    # a base span beside a grouped number doesn't hide it
+    text = "030 123 456 78 10.0.0.1"
+    assert (0, 14) in list(pii.candidates(text, pii.base_spans(text)))
+
+
 def test_pii_base_matches_plain_patterns():
     import re
 
