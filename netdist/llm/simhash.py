@@ -190,9 +190,24 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
 
 
 def keep_first(docs: DataFrame) -> DataFrame:
-    """docs with one document of each near-duplicate group: the one of least doc_id. Columns as they are."""
-    first = near_duplicates(docs).where("doc_id = component_id").select(F.col("doc_id").alias("_first")).distinct()
-    return docs.join(first, docs["doc_id"] == F.col("_first"), "left_semi")
+    """docs with exactly one row of each near-duplicate group: the one of least doc_id, columns as they are.
+
+    Rows without an id come after those with one; among rows of one id the least row hash is kept,
+    and of wholly equal rows one. Groups are linked by fingerprint, so ids need not be unique.
+    """
+    whole = F.xxhash64(*docs.columns).alias("_row")
+    prints = stored(docs.select(F.struct("doc_id", whole).alias("id"), F.col("text").cast("binary").alias("text")).mapInArrow(_fingerprints, "doc_id struct<doc_id:long,_row:long>, fp long").select("doc_id.*", "fp"), "simhash-prints")
+    classes = stored(prints.select("fp", F.col("fp").alias("rep")).distinct(), "simhash-classes")
+    labels = components(links(classes))
+    rows = prints.groupBy("fp", "doc_id", "_row").agg(F.count("*").alias("n")).join(labels, F.col("fp") == F.col("node"), "left")
+    first = rows.groupBy(F.coalesce("component", "fp").alias("group")).agg(F.min(F.struct(F.isnull("doc_id").alias("no_id"), "doc_id", "_row", "n")).alias("first"))
+    first = stored(first.select(F.col("first.doc_id").alias("_first"), F.col("first._row").alias("_first_row"), "first.n"), "simhash-first")
+    marked = docs.withColumn("_row", whole)
+    chosen = lambda some: marked.join(some, marked["doc_id"].eqNullSafe(F.col("_first")) & (marked["_row"] == F.col("_first_row")), "left_semi")
+    out, repeated = chosen(first.where("n = 1")), first.where("n > 1")
+    if not repeated.isEmpty():
+        out = out.unionByName(chosen(repeated).dropDuplicates(["doc_id", "_row"]))
+    return out.select(*docs.columns)
 
 
 def op2_simhash_gray_index(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -459,6 +459,17 @@ def test_awkward_rows_and_empty_tables(spark, name):
     assert CASES[name](spark.createDataFrame([], SCHEMA)).count() == 0
 
 
+def test_keep_first_keeps_one_row_of_each_group(spark):
+    ids = sorted((r.doc_id or 0) for r in simhash.keep_first(edge_frame(spark)).collect())
+    assert ids == [0, 1, 2, 3]  # the empty text 4 is the null text 1 again, the row without an id stays
+    text = [" ".join(random.Random(k).choices("abcdefghijklmnopqrst", k=80)) for k in range(6)]
+    rows = [(i, text[k], "en", "s", 1, 1, 0.0) for i, k in ((None, 0), (None, 1), (None, 1), (None, 2), (7, 2), (5, 3), (5, 4), (5, 4), (6, 3), (9, 5), (9, 5), (3, 5))]
+    got = simhash.keep_first(frame(spark, rows))
+    assert got.columns == frame(spark, rows).columns
+    assert sorted((r.doc_id or 0, text.index(r.text)) for r in got.collect()) == [(0, 0), (0, 1), (3, 5), (5, 3), (5, 4), (7, 2)]
+    assert simhash.keep_first(spark.createDataFrame([], SCHEMA)).count() == 0
+
+
 def test_pipeline_stages_keep_columns(spark, tmp_path):
     import corpus_pipeline
 
