@@ -68,9 +68,7 @@ def learn_lexicon(rows: DataFrame) -> dict[str, float]:
     bad, good = totals.get(1, 0), totals.get(0, 0)
     if not bad or not good:
         return {}
-    # in a large corpus a term must also be in one of a hundred toxic rows
-    least = max(LEAST_TOXIC_ROWS, bad // 100)
-    frequent = stored(rows.where("toxic = 1").select("text", "toxic").mapInArrow(_term_counts, counts).groupBy("term").agg(F.sum("toxic").alias("toxic")).where(F.col("toxic") >= least), "toxic-terms")
+    frequent = stored(rows.where("toxic = 1").select("text", "toxic").mapInArrow(_term_counts, counts).groupBy("term").agg(F.sum("toxic").alias("toxic")).where(F.col("toxic") >= LEAST_TOXIC_ROWS), "toxic-terms")
     clean = rows.where("toxic = 0").select("text", "toxic").mapInArrow(_term_counts, counts).select("term", "clean").join(frequent.select("term"), "term", "left_semi").groupBy("term").agg(F.sum("clean").alias("clean"))
     odds = ((F.col("toxic") + 0.5) / bad) / ((F.coalesce("clean", F.lit(0)) + 1.0) / good)
     # one deviation below the estimate, so that a few rows are weak evidence

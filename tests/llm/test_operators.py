@@ -421,6 +421,11 @@ def test_op3_held_out_accuracy(spark):
     assert got.where("score < 0 or score > 1").isEmpty()
 
 
+def test_lexicon_keeps_a_rare_insult_of_a_large_table(spark):
+    rows = [("common insult" + " rarer" * (k < 39), 1) for k in range(4000)] + [("common words", 0)] * 4000
+    assert {"insult", "rarer"} <= set(toxicity.learn_lexicon(spark.createDataFrame(rows, "text string, toxic int")))
+
+
 def test_isotonic_is_monotone_and_means_agree():
     x = np.array([1.0, 2, 2, 3, 4, 5])
     k, v = toxicity.isotonic(x, np.array([0.0, 1, 0, 0, 1, 1]))
