@@ -103,7 +103,9 @@ def expand_intervals(left: list[bytes], right: list[bytes], group: np.ndarray, l
     least, most = np.full(n, length + 1), np.full(n, -1)
     after, after_n = _matrix(right, length)
     before, before_n = _matrix(left, length)
-    order = np.argsort(np.ascontiguousarray(after).view(f"S{length}").reshape(-1), kind="stable")
+    # among texts that differ in trailing zero bytes alone, padding hides the order: shorter ones come first
+    order = np.argsort(after_n, kind="stable")
+    order = order[np.argsort(np.ascontiguousarray(after).view(f"S{length}").reshape(-1)[order], kind="stable")]
     order = order[np.argsort(group[order], kind="stable")]
     same = after[order[1:]] == after[order[:-1]]
     shared = np.where(same.all(axis=1), length, same.argmin(axis=1))
@@ -189,8 +191,8 @@ def _kept_rows(batches):
 
 
 def _keyed(docs: DataFrame) -> DataFrame:
-    """Rows named by id and text hash; one of equal id and text stands for all of them (copies)."""
-    return docs.select(F.coalesce("doc_id", F.lit(-1)).alias("id"), F.hash("text").alias("key"), "doc_id", F.col("text").cast("binary").alias("text"))
+    """Rows named by id (else a hash of the text) and text hash; one of equal id and text stands for all of them (copies)."""
+    return docs.select(F.coalesce("doc_id", F.xxhash64("text")).alias("id"), F.hash("text").alias("key"), "doc_id", F.col("text").cast("binary").alias("text"))
 
 
 def covered(keyed: DataFrame) -> DataFrame:

@@ -93,10 +93,14 @@ def test_op10_equals_brute_force(spark, monkeypatch, ways):
     assert got == brute_bytes(rows)
 
 
-def test_interval_expansion_equals_pairwise_comparison():
-    rng = random.Random(2)
-    texts = ["".join(rng.choices("ab", k=12)) for _ in range(40)]
-    left, right = [t[:6][::-1].encode() for t in texts], [t[6 : 6 + rng.randint(3, 6)].encode() for t in texts]
+@pytest.mark.parametrize("alphabet", ["ab", "a\0", "\0\x01", "".join(map(chr, range(256)))])
+@pytest.mark.parametrize("seed", range(6))
+def test_interval_expansion_equals_pairwise_comparison(alphabet, seed):
+    rng = random.Random(seed)
+    texts = ["".join(rng.choices(alphabet, k=12)).encode("latin-1") for _ in range(25)]
+    texts = (texts + rng.choices(texts, k=15))[:40]
+    left, right = [t[:6][::-1][: rng.randint(3, 6)] for t in texts], [t[6 : 6 + rng.randint(3, 6)] + b"\0" * rng.randint(0, 1) for t in texts]
+    right = [r[:6] for r in right]
     group = np.array([i % 3 for i in range(40)])
     least, most = suffix_intervals.expand_intervals(left, right, group, 6)
     for i in range(40):
@@ -104,6 +108,19 @@ def test_interval_expansion_equals_pairwise_comparison():
         assert (hits[0], hits[-1]) == (least[i], most[i]) if hits else least[i] > most[i]
 
 
+@pytest.mark.parametrize("seed", range(3))
+def test_op10_on_texts_that_end_in_zero_bytes_and_hold_all_byte_values(spark, seed):
+    rng = random.Random(seed)
+    tail = "".join(rng.choices("abcd \0\x01\x7f", k=198)) + "q"
+    wide = "".join(chr(c) for c in range(1, 400))
+    texts = ["".join(rng.choices("efgh", k=rng.randint(0, 90))) + tail + "\0" * (i in (7, 23)) for i in range(40)]
+    texts += [wide, "x" + wide, wide[50:] + "\0\0", wide[50:] + "\0", "\0" * 500, "\0" * 199, "a" + "\0" * 200]
+    rows = [(i, t, "en", "s", 1, 1, 0.5) for i, t in enumerate(texts)]
+    got = {i: tuple(r[1:]) for i, r in by_id(suffix_intervals.deduplicated(frame(spark, rows))).items()}
+    assert got == brute_bytes(rows)
+    assert got[7][1] >= 200 <= got[23][1]
+
+
 def test_op2_equals_brute_force(spark, monkeypatch):
     rows = corpus(6, 60)
     near = rows[0][1] or "x"
