@@ -11,8 +11,13 @@ In a block the suffixes that start at an anchor are sorted, and the Burrows-Whee
 the texts is followed from there column by column: each backward step lengthens all intervals by a
 byte, breadth-first, and common prefixes grow from the ones before. Suffixes alone in their
 interval are dropped, and expansion stops at ``LENGTH``: what then shares an interval is a repeated
-string. An anchor with very many different surroundings is not brought into one task: its strings
-are hashed and compared by a group-by (``MOST_WAYS``).
+string.
+
+In runs and other periodic text an anchor comes again every period with the same surroundings; a
+document hands on one row for all of them. An anchor with very many different surroundings is not
+brought into one task (``MOST_WAYS``): a group-by finds the ``CORES`` that two surroundings share,
+long middles that any equal strings have in common, and only strings over those are compared, by
+their hashes, in a second group-by.
 """
 
 from __future__ import annotations
@@ -29,8 +34,10 @@ from netdist.llm.hashes import Intervals, chunks, window_min
 
 LENGTH, GRAM = 200, 32
 REACH = LENGTH - GRAM
-#: Different surroundings of one anchor that go to one task.
-MOST_WAYS = 200_000
+#: Different surroundings of one anchor that go to one task, and the middles compared where there are more.
+MOST_WAYS, CORES = 5_000, 8
+#: A surrounding's row: ``run`` is the distance to its last repeat in the document, close ones only.
+_ANCHOR = "doc_id long, key int, g long, c long, at int, run int"
 BYTES_AT_ONCE, TEXTS_AT_ONCE = 1_000_000, 50_000
 
 
@@ -65,7 +72,13 @@ def _anchor_rows(batches):
             low, high = np.maximum(p - REACH, begin), np.minimum(p + LENGTH, end)
             h = xxhash.xxh3_64_intdigest
             around = np.fromiter((h(data[a:b], int(s)) for a, b, s in zip(low.tolist(), high.tolist(), (p - low).tolist())), np.uint64, len(p))
-            yield pa.RecordBatch.from_arrays([pa.array(ids[d]), pa.array(keys[d]), pa.array(grams[p].view(np.int64)), pa.array(around.view(np.int64)), pa.array((p - begin).astype(np.int32))], names=["doc_id", "key", "g", "c", "at"])
+            order = np.lexsort((p, around, grams[p], d))
+            p, d, around, begin = p[order], d[order], around[order], begin[order]
+            g = grams[p]
+            new = np.concatenate(([True], (d[1:] != d[:-1]) | (g[1:] != g[:-1]) | (around[1:] != around[:-1]) | (p[1:] - p[:-1] > REACH + LENGTH)))[: len(p)]
+            one = np.flatnonzero(new)
+            run = p[np.append(one[1:], len(p)) - 1] - p[one]
+            yield pa.RecordBatch.from_arrays([pa.array(ids[d[one]]), pa.array(keys[d[one]]), pa.array(g[one].view(np.int64)), pa.array(around[one].view(np.int64)), pa.array((p - begin)[one].astype(np.int32)), pa.array(run.astype(np.int32))], names=[x.split()[0] for x in _ANCHOR.split(", ")])
 
 
 def _cut_rows(batches):
@@ -161,14 +174,37 @@ def _judge(group: pa.Table) -> pa.Table:
     return pa.table({"doc_id": group.column("doc_id").take(take), "key": group.column("key").take(take), "a": pa.array((at - high)[hit].astype(np.int32)), "b": pa.array((at - low + LENGTH)[hit].astype(np.int32))})
 
 
-def _string_rows(batches):
-    """The hash of every string around an anchor, for anchors with very many surroundings."""
+def _strings_over(core: int, before: int, after: int) -> tuple[int, int]:
+    """Least and most bytes before the anchor of the strings that hold a core, within so many before and after it."""
+    low, high = REACH * core // CORES, REACH * (core + 1) // CORES - (core + 1 < CORES)
+    return max(low, REACH - after), min(high, before)
+
+
+def _core_rows(batches):
+    """The cores of surroundings: middles that all strings reaching about as far to the left share."""
+    h = xxhash.xxh3_64_intdigest
     for batch in batches:
+        out: dict[str, list] = {k: [] for k in ("doc_id", "key", "g", "at", "core", "h")}
         for doc_id, key, g, at, shift, data in zip(*(c.to_pylist() for c in batch.columns)):
-            s = np.arange(len(data) - LENGTH + 1)
+            for core in range(CORES):
+                low, high = _strings_over(core, shift, len(data) - shift - GRAM)
+                if low <= high:
+                    first, last = _strings_over(core, REACH, REACH)
+                    for k, v in (("doc_id", doc_id), ("key", key), ("g", g), ("at", at), ("core", core), ("h", h(data[shift - first : shift + LENGTH - last]))):
+                        out[k].append(v)
+        yield pa.RecordBatch.from_arrays([pa.array(out["doc_id"], pa.int64()), pa.array(out["key"], pa.int32()), pa.array(out["g"], pa.int64()), pa.array(out["at"], pa.int32()), pa.array(out["core"], pa.int32()), pa.array(np.array(out["h"], np.uint64).view(np.int64))], names=list(out))
+
+
+def _string_rows(batches):
+    """The hash of every string over the listed cores of a surrounding."""
+    for batch in batches:
+        for doc_id, key, g, at, shift, data, cores in zip(*(c.to_pylist() for c in batch.columns)):
+            spans = (_strings_over(c, shift, len(data) - shift - GRAM) for c in cores)
+            before = np.unique(np.concatenate([np.arange(low, high + 1) for low, high in spans]))
+            s = shift - before
             h = Intervals(np.frombuffer(data, np.uint8).astype(np.uint64) + np.uint64(1)).of(s, s + LENGTH)
             n = len(s)
-            yield pa.RecordBatch.from_arrays([pa.array([doc_id] * n, pa.int64()), pa.array([key] * n, pa.int32()), pa.array([g] * n, pa.int64()), pa.array((s - shift).astype(np.int32)), pa.array(h.view(np.int64)), pa.array((s + at - shift).astype(np.int32))], names=["doc_id", "key", "g", "o", "h", "a"])
+            yield pa.RecordBatch.from_arrays([pa.array([doc_id] * n, pa.int64()), pa.array([key] * n, pa.int32()), pa.array([g] * n, pa.int64()), pa.array(before.astype(np.int32)), pa.array(h.view(np.int64)), pa.array((at - before).astype(np.int32))], names=["doc_id", "key", "g", "o", "h", "a"])
 
 
 def _kept_rows(batches):
@@ -199,13 +235,14 @@ def covered(keyed: DataFrame) -> DataFrame:
     """Byte ranges to remove: (id, key, covers array of (a, b)), which may pass the text's ends."""
     spark = keyed.sparkSession
     texts = keyed.where(F.length("text") >= LENGTH).select(F.col("id").alias("doc_id"), "key", "text")
-    rows = stored(texts.mapInArrow(_anchor_rows, "doc_id long, key int, g long, c long, at int"), "byte-anchors")
-    ways = rows.groupBy("g", "c").agg(F.count("*").alias("n"))
+    rows = stored(texts.mapInArrow(_anchor_rows, _ANCHOR), "byte-anchors")
+    times = F.sum(F.when(F.col("run") > 0, 2).otherwise(1))
+    ways = rows.groupBy("g", "c").agg(times.alias("n"))
     of_anchor = ways.groupBy("g").agg(F.count("*").alias("ways"), F.sum("n").alias("met"), F.min("n").alias("rarest")).where("met > 1")
     shared = stored(of_anchor, "byte-shared")
     found = stored(rows.join(shared, "g"), "byte-found")
-    copies = found.groupBy("g", "c").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "key", "at")).alias("one"))
-    whole = found.join(copies.where("n > 1").select("g", "c"), ["g", "c"], "left_semi").select("doc_id", "key", (F.col("at") - REACH).alias("a"), (F.col("at") + LENGTH).alias("b"))
+    copies = found.groupBy("g", "c").agg(times.alias("n"), F.min(F.struct("doc_id", "key", "at")).alias("one"))
+    whole = found.join(copies.where("n > 1").select("g", "c"), ["g", "c"], "left_semi").select("doc_id", "key", (F.col("at") - REACH).alias("a"), (F.col("at") + F.col("run") + LENGTH).alias("b"))
     # an anchor all of whose surroundings are repeated has nothing left to settle
     open_ = copies.join(shared.where("ways > 1 and rarest = 1"), "g").select("g", (F.col("ways") > MOST_WAYS).alias("many"), "one.*")
     listed = open_.groupBy("doc_id", "key").agg(F.collect_list(F.struct("g", "many", "at")).alias("found"))
@@ -214,7 +251,11 @@ def covered(keyed: DataFrame) -> DataFrame:
     tasks = max(int(spark.conf.get("spark.sql.shuffle.partitions")), few.count() // 20_000)
     single = few.withColumn("task", F.pmod(F.xxhash64("g"), F.lit(tasks)).cast("int")).groupBy("task").applyInArrow(_judge, "doc_id long, key int, a int, b int")
     if not many.isEmpty():
-        strings = many.select("doc_id", "key", "g", "at", "shift", "bytes").mapInArrow(_string_rows, "doc_id long, key int, g long, o int, h long, a int")
+        many = many.select("doc_id", "key", "g", "at", "shift", "bytes")
+        cores = stored(many.mapInArrow(_core_rows, "doc_id long, key int, g long, at int, core int, h long"), "byte-cores")
+        met = cores.groupBy("g", "core", "h").agg(F.count("*").alias("n")).where("n > 1").drop("n")
+        listed = cores.join(met, ["g", "core", "h"], "left_semi").groupBy("doc_id", "key", "at").agg(F.collect_list("core").alias("cores"))
+        strings = many.join(listed, ["doc_id", "key", "at"]).select("doc_id", "key", "g", "at", "shift", "bytes", "cores").mapInArrow(_string_rows, "doc_id long, key int, g long, o int, h long, a int")
         twice = strings.groupBy("g", "o", "h").agg(F.count("*").alias("n")).where("n > 1").drop("n")
         single = single.unionByName(strings.join(twice, ["g", "o", "h"], "left_semi").select("doc_id", "key", "a", (F.col("a") + LENGTH).alias("b")))
     return whole.unionByName(single).groupBy(F.col("doc_id").alias("id"), "key").agg(F.collect_set(F.struct("a", "b")).alias("covers"))
