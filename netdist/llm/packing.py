@@ -6,7 +6,7 @@ piece length) that has token capacity left, cut where it overflows. A bucket's s
 exactly as many places as it has ids: full ones, and a tail in powers of two, so nothing is padded.
 
 Tokenising and the cut into whole sequences happen in one scan; only rests travel, as two bytes
-an id where the vocabulary allows. Buckets are hashes of rows with a fixed expected number of
+an id where the vocabulary allows. Buckets are hashes of row numbers with a fixed expected number of
 documents, so a packing task has bounded memory at any size of the corpus.
 """
 
@@ -37,33 +37,48 @@ def default_tokenizer() -> str:
 
 
 def tokenizer(path: str):
-    """A function from a text to its ids, by the tokenizers file at path, no special tokens added.
+    """A function from a text to its ids, by the tokenizers file at path with add_special_tokens=False.
 
     A byte-level BPE file whose ids follow its merge order is run by an equal, faster encoder over
-    the same vocabulary; a probe against the file's own library guards that. Other files, and texts
-    the fast encoder refuses, go through the library itself.
+    the same vocabulary; probes against the file's own library guard that. Other files, texts that
+    hold one of the file's added tokens, and texts on which the fast encoder gives up go through
+    the library itself.
     """
     if path not in _LOADED:
         from tokenizers import Tokenizer
 
         slow = Tokenizer.from_file(path)
-        slow.encode_special_tokens = True
         plain = lambda text: slow.encode(text, add_special_tokens=False).ids
-        fast = _fast(path)
-        probe = "It's 12 o'clock;  naïve cafés\n\n\tcost 3.50€, don't they? 你好 <|endoftext|> "
-
-        def encode(text: str):
-            try:
-                return fast(text)
-            except BaseException as e:  # a panic of the fast encoder is no Exception
-                if isinstance(e, (KeyboardInterrupt, SystemExit)):
-                    raise
-                return plain(text)
-
-        _LOADED[path] = encode if fast and list(fast(probe)) == plain(probe) else plain
+        _LOADED[path] = _guarded(_fast(path), plain, [t.content for t in slow.get_added_tokens_decoder().values()])
     return _LOADED[path]
 
 
+PROBES = (
+    "It's 12 o'clock;  naïve cafés\n\n\tcost 3.50€, don't they? 你好 ",
+    "  two  spaces\u00a0\u200b\r\n\r\n a\tb \x00\x1c\x85 I'LL we'Ve ²³½ Ⅷ x" + "y" * 50,
+    "مرحبا 👩‍👩‍👧 e\u0301 ﬁ \U0010ffff ....???!!! ---==== 1234567890 {}[]<|>",
+    "",
+)
+
+
+def _guarded(fast, plain, added: list[str]):
+    """fast where it is right, else plain."""
+    if fast is None or any(list(fast(p)) != plain(p) for p in PROBES):
+        return plain
+
+    def encode(text: str):
+        if any(token in text for token in added):
+            return plain(text)
+        try:
+            return fast(text)
+        except BaseException as e:
+            if type(e).__name__ != "PanicException":  # what the fast encoder raises where it gives up; no Exception
+                raise
+            return plain(text)
+
+    return encode
+
+
 def _fast(path: str):
     from netdist import _tokenizer_assets
     import tiktoken
@@ -71,7 +86,7 @@ def _fast(path: str):
     with open(path, encoding="utf-8") as f:
         spec = json.load(f)
     model = spec["model"]
-    if model["type"] != "BPE" or (spec.get("pre_tokenizer") or {}).get("type") != "ByteLevel":
+    if model["type"] != "BPE" or spec.get("normalizer") or (spec.get("pre_tokenizer") or {}).get("type") != "ByteLevel" or spec["pre_tokenizer"].get("add_prefix_space"):
         return None
     shown = [c for c in range(256) if 33 <= c <= 126 or 161 <= c <= 172 or 174 <= c <= 255]
     byte_of = {chr(c): c for c in shown} | {chr(256 + k): c for k, c in enumerate(c for c in range(256) if c not in shown)}
@@ -113,6 +128,9 @@ def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = END
     Null and empty texts have the end id alone; very long texts make many whole sequences;
     repeated rows are packed one by one; an empty table gives no rows; extra columns are not
     looked at. sequence_id is unique, not gapless; offsets in a sequence are gapless from 0.
+    Strings of the file's added tokens in a text give the ids its library gives them. Rows are
+    dealt to buckets by their place in the scan, so no id, length or repeated row makes a large
+    bucket; docs should be a stored table, which a lost executor's tasks read again in the same order.
     """
     buckets = max(1, -(-docs.count() // ROWS_PER_BUCKET))
 
@@ -145,7 +163,7 @@ def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = END
         return pa.Table.from_arrays([pa.array(c, pa.int64()) for c in zip(*out)], schema=result)
 
     result = pa.schema([(x.split()[0], pa.int64()) for x in SCHEMA.split(", ")])
-    rows = docs.select(F.pmod(F.xxhash64("doc_id", F.octet_length("text")), F.lit(buckets)).cast("int").alias("bucket"), "doc_id", "text")
+    rows = docs.select(F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(buckets)).cast("int").alias("bucket"), "doc_id", "text")
     pieces = rows.mapInArrow(tokenise, "bucket int, doc_id long, start long, length long, crc long, doc_tokens long, ids binary")
     return pieces.groupBy("bucket").applyInArrow(fill, SCHEMA)
 

@@ -176,7 +176,8 @@ def test_op4_equals_brute_force(spark, monkeypatch):
 
 def test_op5_is_a_partition_into_full_sequences(spark):
     path = packing.default_tokenizer()
-    rows = corpus(8, 60) + [(500, "word " * 7000, "en", "s", 1, 1, 0.0)]
+    odd = ["a <|endoftext|> b", "<|endoftext|><|endoftext|>", "x<|endoftext|>" * 900, "<|endoftext|", "\0 a\u00a0b \u2003\n\n  c", " " * 5000 + "z" * 5000]
+    rows = corpus(8, 60) + [(500, "word " * 7000, "en", "s", 1, 1, 0.0)] + [(600 + k, t, "en", "s", 1, 1, 0.0) for k, t in enumerate(odd)]
     got = packing.pack(frame(spark, rows), path).collect()
     from tokenizers import Tokenizer
 
@@ -201,6 +202,25 @@ def test_op5_is_a_partition_into_full_sequences(spark):
         assert end <= 2048 and (end == 2048 or end & (end - 1) == 0)
 
 
+def test_fast_tokenizer_equals_the_library_on_random_text():
+    from tokenizers import Tokenizer
+
+    slow, encode = Tokenizer.from_file(packing.default_tokenizer()), packing.tokenizer(packing.default_tokenizer())
+    rng = random.Random(4)
+    marks = [*"ab c'sd.,;\n\t\r 09", "\u00a0", "é", "你", "👩", "\u0301", "<|endoftext|>", "'ll", "'RE", "  ", "\x1f", "\u2028", "٣"]
+    for _ in range(2000):
+        text = "".join(rng.choices(marks, k=rng.randint(1, 40)))
+        assert list(encode(text)) == slow.encode(text, add_special_tokens=False).ids, repr(text)
+    assert list(encode("a <|endoftext|> b")) == [64, 220, 50256, 275]
+
+
+def test_one_id_and_repeated_rows_make_no_large_bucket(spark, monkeypatch):
+    monkeypatch.setattr(packing, "ROWS_PER_BUCKET", 10)
+    docs = spark.createDataFrame([(None, "same text")] * 200, "doc_id long, text string")
+    sizes = packing.pack(docs, packing.default_tokenizer()).groupBy(F.shiftright("sequence_id", 32).alias("bucket")).count().collect()
+    assert len(sizes) >= 18 and max(r["count"] for r in sizes) < 60
+
+
 def test_packing_balances_cost():
     rng = random.Random(1)
     lengths = [rng.randint(1, 2047) for _ in range(400)]
