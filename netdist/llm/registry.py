@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from pyspark.sql import DataFrame, SparkSession
+
 from netdist.llm.decontamination import op6_suffix_automaton_decontamination
 from netdist.llm.embeddings import op4_epsilon_grid_order_join
 from netdist.llm.packing import op5_cost_balanced_packing
@@ -79,12 +81,82 @@ SELECT d.doc_id, len(d.w)::BIGINT AS n_words, coalesce(k.gone, 0)::BIGINT AS n_r
 FROM d LEFT JOIN k USING (doc_id)
 """
 
+_SQL_OP10 = """
+WITH d AS (SELECT row_number() OVER () AS r, doc_id, hex(encode(coalesce(text, ''))) AS x FROM documents
+), part AS (SELECT r, k * 500 AS base, substr(x, 1000 * k + 1, 1400) AS x FROM d, unnest(range(len(x) // 1000 + 1)) AS u(k)
+), s AS (SELECT r, base + i AS i, md5(substr(x, 2 * i + 1, 400)) AS h FROM part, unnest(range(least(500, len(x) // 2 - 199))) AS u(i)
+), m AS (SELECT r, i FROM s QUALIFY count(*) OVER (PARTITION BY h) > 1
+), edge AS (SELECT r, i, coalesce(i - lag(i) OVER (PARTITION BY r ORDER BY i) > 200, true) AS new FROM m
+), run AS (SELECT r, min(i) AS a, max(i) + 200 AS b FROM (SELECT *, count(*) FILTER (new) OVER (PARTITION BY r ORDER BY i) AS k FROM edge) GROUP BY r, k
+), gap AS (SELECT r, a, b, coalesce(lag(b) OVER (PARTITION BY r ORDER BY a), 0) AS e FROM run
+), per AS (
+  SELECT gap.r, count(*) AS n_spans, sum(b - a) AS n_removed, max(b) AS last, string_agg(substr(d.x, 2 * e + 1, 2 * (a - e)), '' ORDER BY a) AS kept
+  FROM gap JOIN d USING (r) GROUP BY gap.r
+)
+SELECT doc_id, (len(x) // 2)::BIGINT AS n_bytes, coalesce(n_removed, 0)::BIGINT AS n_removed, coalesce(n_spans, 0)::BIGINT AS n_spans,
+  sha256(unhex(coalesce(kept, '') || substr(x, 2 * coalesce(last, 0) + 1))) AS kept_sha256
+FROM d LEFT JOIN per USING (r)
+"""
+
+_DIGITS = "regexp_replace(m, '[^0-9]', '', 'g')"
+_LUHN = f"list_sum(list_transform(range(1, len({_DIGITS}) + 1), lambda i: CASE WHEN (len({_DIGITS}) - i) % 2 = 0 THEN {_DIGITS}[i]::INT ELSE [0, 2, 4, 6, 8, 1, 3, 5, 7, 9][{_DIGITS}[i]::INT + 1] END)) % 10 = 0"
+_PII = (
+    ("email", r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "true"),
+    ("ip", r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "list_max(list_transform(string_split(m, '.'), lambda x: x::HUGEINT)) <= 255"),
+    ("card", r"[0-9]([\x20-]?[0-9])+", f"CASE WHEN len({_DIGITS}) BETWEEN 14 AND 19 THEN {_LUHN} END"),
+    ("phone", r"\+[0-9][\x20().0-9-]+[0-9]", f"len({_DIGITS}) BETWEEN 10 AND 15"),
+)
+_KEYWORDS = "|".join("".join(f"[{c.upper()}{c}]" if c.isalpha() else c for c in w) for w in ("password", "passwd", "secret", "token", "api_?key"))
+_ASSIGN = rf"""({_KEYWORDS})["'']?\x20*[:=]\x20*["'']?([A-Za-z0-9+/_.=-]+)"""
+_SECRETS = (
+    ("assign", _ASSIGN, f"len(regexp_extract(m, '{_ASSIGN}', 2)) >= 12"),
+    ("access", "AKIA[A-Z0-9]+", "len(m) >= 18"),
+    ("hex", "[0-9a-f]+", "len(m) >= 16"),
+)
+
+
+def _sql_base(kinds) -> str:
+    """Base spans of (kind, pattern, condition on the match m): their counts, and a hash of their names."""
+    each = " UNION ALL ".join(f"SELECT r, {i} AS kind, '{name}' AS name, regexp_extract_all(t, '{regex}') AS ms, string_split_regex(t, '{regex}') AS gaps FROM d" for i, (name, regex, _) in enumerate(kinds))
+    good = " ".join(f"WHEN {i} THEN {test}" for i, (_, _, test) in enumerate(kinds))
+    return f"""WITH d AS (SELECT row_number() OVER () AS r, doc_id, coalesce(text, '') AS t FROM documents
+), f AS ({each}
+), place AS (
+  SELECT r, kind, name, unnest(ms) AS m, unnest(gaps[:len(ms)]) AS gap, unnest(range(len(ms))) AS k FROM f WHERE len(ms) > 0
+), span AS (
+  SELECT r, kind, name, m, (sum(len(gap) + len(m)) OVER (PARTITION BY r, kind ORDER BY k))::BIGINT AS b FROM place
+), good AS (SELECT r, kind, name, b - len(m) AS a, b FROM span WHERE CASE kind {good} END
+), per AS (
+  SELECT r, {', '.join(f"count(*) FILTER (kind = {i}) AS n_{name}" for i, (name, _, _) in enumerate(kinds))},
+    string_agg(name || ':' || a || ':' || b, ',' ORDER BY a, kind) AS names FROM good GROUP BY r
+)
+SELECT doc_id, {', '.join(f"coalesce(n_{name}, 0)::BIGINT AS n_{name}" for name, _, _ in kinds)}, sha256(coalesce(names, '')) AS base_sha256
+FROM d LEFT JOIN per USING (r)
+"""
+
+
+def base_of_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What op1's rows say of the base patterns, which SQL can express; op1 adds the discovered spans."""
+    return op1_bootstrapped_pii(spark, sf_dir).drop("spans")
+
+
+def base_of_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What op9's rows say of the base patterns, which SQL can express; op9 adds the decoded spans."""
+    return op9_decoding_secret_scan(spark, sf_dir).drop("spans")
+
 
 def queries() -> dict:
     import corpus_pipeline
 
-    return {f.__name__: f for f in _QUERIES} | {"pipeline": corpus_pipeline.run}
+    return {f.__name__: f for f in (*_QUERIES, base_of_pii, base_of_secrets)} | {"pipeline": corpus_pipeline.run}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_epsilon_grid_order_join": _SQL_OP4, "op6_suffix_automaton_decontamination": _SQL_OP6, "op7_recompression_dedup": _SQL_OP7}
+    return {
+        "op4_epsilon_grid_order_join": _SQL_OP4,
+        "op6_suffix_automaton_decontamination": _SQL_OP6,
+        "op7_recompression_dedup": _SQL_OP7,
+        "op10_interval_expansion_dedup": _SQL_OP10,
+        "base_of_pii": _sql_base(_PII),
+        "base_of_secrets": _sql_base(_SECRETS),
+    }
