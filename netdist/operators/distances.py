@@ -6,7 +6,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, functions as F
 
-from netdist.plans.executor import Csr, csr, local_rows, reach
+from netdist.plans.executor import Csr, csr, dealt, local_rows, reach
 from netdist.sources.networks import RoadGraph
 
 #: Rounds after which the lineage of the wave executor is cut.
@@ -24,8 +24,7 @@ def distances(g: RoadGraph, sources: DataFrame, attr: str, direction: str = "fro
         arcs = c.out if direction == "from" else c.back
         return [(r["s"], int(c.ids[v]), int(d)) for r in rows for v, d in reach(arcs, c.at(r["s"])).items()]
 
-    n = int(g.nodes.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return local_rows(sources.select("s").repartition(n, "s"), graph or csr(g, attr), run, "s long, node_id long, d long")
+    return local_rows(dealt(sources.select("s"), "s"), graph or csr(g, attr), run, "s long, node_id long, d long")
 
 
 def waves(g: RoadGraph, sources: DataFrame, attr: str, direction: str = "from", limit: float | None = None) -> DataFrame:
@@ -58,7 +57,10 @@ def _checkpoint_dir(spark) -> None:
     import tempfile
 
     if not spark.sparkContext.getCheckpointDir():
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or "file://" + os.path.join(tempfile.gettempdir(), "checkpoints"))
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if not named and not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        spark.sparkContext.setCheckpointDir(named or "file://" + os.path.join(tempfile.gettempdir(), "checkpoints"))
 
 
 def cut(df: DataFrame) -> DataFrame:

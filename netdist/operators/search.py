@@ -3,12 +3,14 @@
 from __future__ import annotations
 
 import heapq
+from functools import cached_property
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from netdist.functions.bound import gaps
-from netdist.plans.executor import Csr, csr, local_rows, reach
+from netdist.plans.executor import MOST_LOCAL, Ball, Csr, csr, dealt, local_rows, reach
 from netdist.sources.networks import RoadGraph
 
 _INF = float("inf")
@@ -18,12 +20,32 @@ TIES = {"deep": lambda g, v: (-g, v), "id": lambda g, v: (v, 0), "shallow": lamb
 
 
 class Space:
-    """A graph with vectors (rows of NaN: none), positions and a bound mode, as sent to workers."""
+    """A graph with vectors (rows of NaN: none), positions and a bound mode, as sent to workers.
 
-    def __init__(self, graph: Csr, fwd: np.ndarray | None = None, bwd: np.ndarray | None = None, xy: np.ndarray | None = None, mode: str = "symmetric"):
+    embedded: which nodes keep their vector, by default all that have one.
+    """
+
+    def __init__(self, graph: Csr, fwd: np.ndarray | None = None, bwd: np.ndarray | None = None, xy: np.ndarray | None = None, mode: str = "symmetric", embedded: np.ndarray | None = None):
         self.graph, self.fwd, self.bwd, self.xy, self.mode = graph, fwd, bwd, xy, mode
         n = len(graph.ids)
-        self.embedded = np.zeros(n, bool) if fwd is None else ~np.isnan(fwd).any(axis=1)
+        self.embedded = embedded if embedded is not None else np.zeros(n, bool) if fwd is None else ~np.isnan(fwd).any(axis=1)
+
+    def __getstate__(self):
+        return {k: v for k, v in self.__dict__.items() if k not in ("closed", "flipped")}
+
+    @cached_property
+    def closed(self) -> list[bool]:
+        return self.embedded.tolist()
+
+    @cached_property
+    def flipped(self) -> Space:
+        return Space(self.graph.reverse(), self.fwd, self.bwd, self.xy, self.mode, self.embedded)
+
+    def keeping(self, positions) -> Space:
+        """The same space with the vectors of these nodes only."""
+        kept = np.zeros(len(self.graph.ids), bool)
+        kept[positions] = True
+        return Space(self.graph, self.fwd, self.bwd, self.xy, self.mode, kept & self.embedded)
 
     def bound(self, v, t) -> np.ndarray:
         """Lower bounds from nodes v to nodes t (broadcast); both embedded."""
@@ -31,28 +53,37 @@ class Space:
         return one if self.bwd is None or self.mode != "two_sided" else np.maximum(one, gaps(self.bwd[t], self.bwd[v], "to_ref"))
 
 
-def space(g: RoadGraph, attr: str, emb: DataFrame | None = None, mode: str = "symmetric", graph: Csr | None = None) -> Space:
-    graph = graph or csr(g, attr)
-    pos = {int(v): i for i, v in enumerate(graph.ids)}
-    fwd = bwd = None
+def space(g: RoadGraph, attr: str, emb: DataFrame | None = None, mode: str = "symmetric", graph: Csr | None = None, most: int = MOST_LOCAL) -> Space:
+    """A space for this process and its workers. Vectors count: arcs and components above ``most`` are refused before they are collected."""
+    graph = graph or csr(g, attr, most)
+    n, fwd, bwd = len(graph.ids), None, None
     if emb is not None:
-        rows = emb.collect()
-        k = len(rows[0].fwd) if rows else 1
-        fwd = np.full((len(pos), k), np.nan)
-        vec = lambda a: [np.inf if x is None else x for x in a] if a is not None else [np.inf] * k
-        if mode == "two_sided":
-            bwd = np.full((len(pos), k), np.nan)
-        for r in rows:
-            fwd[pos[r.node_id]] = vec(r.fwd)
-            if bwd is not None:
-                bwd[pos[r.node_id]] = vec(r.bwd)
-    xy = np.full((len(pos), 2), np.nan)
+        too_many = F.size("fwd") * n + len(graph.w) > most
+        row = F.when(too_many, F.raise_error(F.lit(f"{len(graph.w)} arcs and the vectors of {n} nodes are too many for the local executor (over {most}): use operators.blocks"))).otherwise(F.col("node_id")).cast("long")
+        names = ["fwd", "bwd"] if mode == "two_sided" else ["fwd"]
+        rows = emb.select(row.alias("node_id"), *names).limit(n + 1).toArrow()
+        at = np.searchsorted(graph.ids, rows.column(0).to_numpy())
+        fwd, bwd = ([_matrix(rows.column(c), at, n) for c in names] + [None])[:2]
+    xy = np.full((n, 2), np.nan)
     if "x" in g.nodes.columns:
-        for r in g.nodes.select("node_id", "x", "y").collect():
-            xy[pos[r.node_id]] = r.x, r.y
+        rows = g.nodes.select("node_id", "x", "y").toArrow()
+        xy[np.searchsorted(graph.ids, rows.column(0).to_numpy())] = np.stack([rows.column(c).to_numpy() for c in (1, 2)], axis=1)
     return Space(graph, fwd, bwd, xy, mode)
 
 
+def _matrix(lists, at: np.ndarray, n: int) -> np.ndarray:
+    """A row for each of n nodes: NaN without a vector, infinity for what is out of reach."""
+    k = next((len(x) for x in lists if x.is_valid), 1)
+    out = np.full((n, k), np.nan)
+    whole = np.flatnonzero(lists.is_valid().to_numpy())
+    out[at] = np.inf
+    parts = lists.drop_null().combine_chunks()
+    values = (parts.flatten() if not hasattr(parts, "chunks") else pa.chunked_array([c.flatten() for c in parts.chunks], pa.float64())).to_numpy(zero_copy_only=False) if len(whole) else np.zeros(0)
+    values = np.where(np.isnan(values), np.inf, values)
+    out[at[whole]] = values.reshape(len(whole), k)
+    return out
+
+
 def _path(parent: dict, v: int) -> list[int]:
     out = [v]
     while parent.get(out[-1]) is not None:
@@ -60,20 +91,30 @@ def _path(parent: dict, v: int) -> list[int]:
     return out[::-1]
 
 
-def astar(sp: Space, s: int, t: int, bound: str = "zero", ties: str = "deep"):
-    """(cost, path, nodes accessed, expansions); bound: zero, euclid or refs (all nodes embedded)."""
-    arcs, tie = sp.graph.out, TIES[ties]
+def _ahead(sp: Space, t: int, bound: str) -> list[float]:
+    """The bound from every node to t."""
     if bound == "refs":
-        h = sp.bound(np.arange(len(arcs)), t)
-    elif bound == "euclid":
-        h = np.hypot(*(sp.xy - sp.xy[t]).T)
-    else:
-        h = np.zeros(len(arcs))
+        return sp.bound(np.arange(len(sp.graph.ids)), t).tolist()
+    if bound == "euclid":
+        return np.hypot(*(sp.xy - sp.xy[t]).T).tolist()
+    return [0] * len(sp.graph.ids)
+
+
+def astar(sp: Space, s: int, t: int, bound: str = "zero", ties: str = "deep", memo: dict | None = None):
+    """(cost, path, nodes accessed, expansions); bound: zero, euclid or refs (all nodes embedded).
+
+    memo keeps the bounds to a target for calls that share it, the space and the bound.
+    """
+    arcs, tie = sp.graph.out, TIES[ties]
+    memo = {} if memo is None else memo
+    if ("ahead", t) not in memo:
+        memo["ahead", t] = _ahead(sp, t, bound)
+    h = memo["ahead", t]
     best, parent, done, expansions = {s: 0}, {s: None}, set(), 0
     heap = [(h[s], *tie(0, s), 0, s)]
     while heap:
         *_, g, v = heapq.heappop(heap)
-        if g > best[v] or v in done and bound != "two_sided":
+        if g > best[v]:
             continue
         done.add(v)
         if v == t:
@@ -83,30 +124,53 @@ def astar(sp: Space, s: int, t: int, bound: str = "zero", ties: str = "deep"):
             e = g + w
             if e < best.get(u, _INF) and h[u] < _INF:
                 best[u], parent[u] = e, v
-                done.discard(u)
                 heapq.heappush(heap, (e + h[u], *tie(e, u), e, u))
     return None, [], len(done), expansions
 
 
+def reverse_search(sp: Space, s: int, t: int):
+    """The same by a plain search from the target along reversed arcs: what the hybrid search falls back to without vectors."""
+    ball = Ball(sp.graph.back, t)
+    settled = ball.up_to(s)
+    return (ball.cost[s], _descend(sp, s, t, ball), len(settled), len(settled) - 1) if s in ball.cost else (None, [], len(settled), len(settled))
+
+
+def _descend(sp: Space, v: int, t: int, ball: Ball) -> list[int]:
+    """The path from v to t along arcs that lose exactly their cost."""
+    path = [v]
+    while v != t:
+        v = next(u for u, w in sp.graph.out[v] if u in ball.cost and ball.cost[u] + w == ball.cost[v])
+        path.append(v)
+    return path
+
+
 def surround(sp: Space, t: int, s: int = -1, phase1: str = "cost") -> tuple[dict[int, float], list[int]]:
-    """Interior costs of the nodes around t up to embedded ones (and s), and the border among them."""
-    closed = sp.embedded.copy()
-    if s >= 0:
+    """Interior costs of the nodes around t up to embedded ones (and s), and the border among them.
+
+    phase1 ``hops`` goes by numbers of arcs instead of costs: the same nodes, sooner found.
+    """
+    closed = sp.closed
+    if 0 <= s and not closed[s]:
+        closed = closed.copy()
         closed[s] = True
+    if closed[t]:
+        return {t: 0}, [t]
     if phase1 == "hops":
-        plain = [[(u, 1) for u, _ in a] for a in sp.graph.back]
-        region = reach(plain, t, closed=None if closed[t] else closed) if not closed[t] else {t: 0}
-        return region, sorted(v for v in region if closed[v])
-    region = {t: 0.0} if closed[t] else reach(sp.graph.back, t, closed=closed)
+        region, level = {t: 0}, [t]
+        while level:
+            level = [u for v in level if not closed[v] for u, _ in sp.graph.back[v] if u not in region and not region.update({u: region[v] + 1})]
+    else:
+        region = reach(sp.graph.back, t, closed=closed)
     return region, sorted(v for v in region if closed[v])
 
 
-def exact_border(sp: Space, t: int, region: dict[int, float], border: list[int]) -> tuple[dict[int, float], int]:
+def exact_border(sp: Space, t: int, region: dict[int, float], border: list[int], ball: Ball | None = None) -> tuple[dict[int, float], int]:
     """Exact costs of the border nodes: a traversal through embedded nodes as far as the dearest interior cost."""
     if not border:
         return {}, 0
-    ball = reach(sp.graph.back, t, limit=max(region[b] for b in border))
-    return {b: ball[b] for b in border}, len(set(ball) - set(region))
+    ball = ball or Ball(sp.graph.back, t)
+    near = ball.within(max(region[b] for b in border))
+    return {b: ball.cost[b] for b in border}, sum(v not in region for v in near)
 
 
 def hybrid(sp: Space, s: int, t: int, stop: str = "exact_key", border: str = "exact", ties: str = "deep", inherit: bool = True, use_border_min: bool = True, memo: dict | None = None, with_path: bool = True):
@@ -115,29 +179,30 @@ def hybrid(sp: Space, s: int, t: int, stop: str = "exact_key", border: str = "ex
     stop: exact_key ends at a border node keyed by its true remaining cost; goal_entry queues
     finished paths; literal is a wrong rule kept to show that it fails. border: exact, or
     interior costs with goal entries. memo keeps what depends on the target alone, for calls that
-    share it, the space and the options; without with_path a forward search returns no path.
+    share it, the space and the options; without with_path no path is returned.
     """
     if s == t:
         return 0, [s], "same", 1, 0, 0
     memo = {} if memo is None else memo
+    if ("ball", t) not in memo:
+        memo["ball", t] = Ball(sp.graph.back, t)
+    ball = memo["ball", t]
     if ("region", t) not in memo:
         memo["region", t] = surround(sp, t)
     region, edge = memo["region", t]
-    if s in region:  # the start ends the traversal too
-        region, edge = surround(sp, t, s)
-    real = [b for b in edge if sp.embedded[b]]
-    if s in region or not real:
-        ball = reach(sp.graph.back, t, limit=region.get(s, _INF), stop=s)
-        if s not in ball:
-            return None, [], "unreachable", len(set(region) | set(ball)), 0, 0
-        path, v = [s], s
-        while v != t:
-            v = next(u for u, w in sp.graph.out[v] if u in ball and ball[u] + w == ball[v])
-            path.append(v)
-        return ball[s], path, "surround_hit", len(set(region) | set(ball)), 0, 0
+    hit = s in region
+    if hit:  # the start ends the traversal too
+        region, edge = surround(sp, t, s, "hops")
+    real = [b for b in edge if sp.closed[b]]
+    if hit or not real:
+        near = ball.up_to(s)
+        around = len(region) + sum(v not in region for v in near)
+        if s not in ball.cost:
+            return None, [], "unreachable", around, 0, 0
+        return ball.cost[s], _descend(sp, s, t, ball) if with_path else [], "surround_hit", around, 0, 0
     if border == "exact":
         if ("border", t) not in memo:
-            memo["border", t] = exact_border(sp, t, region, real)
+            memo["border", t] = exact_border(sp, t, region, real, ball)
         left, more = memo["border", t]
     else:
         left, more = {b: region[b] for b in real}, 0
@@ -149,7 +214,7 @@ def hybrid(sp: Space, s: int, t: int, stop: str = "exact_key", border: str = "ex
 
     def rest(v: int) -> float:
         if v not in known:
-            known[v] = float((sp.bound(v, b_ix) + b_cost).min()) if sp.embedded[v] and use_border_min else least if use_border_min else 0.0
+            known[v] = float((sp.bound(v, b_ix) + b_cost).min()) if sp.closed[v] and use_border_min else least if use_border_min else 0.0
         return known[v]
 
     tie = TIES[ties]
@@ -182,26 +247,41 @@ def hybrid(sp: Space, s: int, t: int, stop: str = "exact_key", border: str = "ex
         return None, [], "unreachable", around, len(seen), expansions
     if not with_path:
         return cost, [], "forward", around, len(seen), expansions
-    path, v, d = _path(parent, last), last, left[last]
-    ball = reach(sp.graph.back, t, limit=d)
-    while v != t:
-        nxt = next((u for u, w in sp.graph.out[v] if u in ball and ball[u] + w == ball[v]), None)
-        if nxt is None:
-            break
-        v = nxt
+    path = _path(parent, last)
+    if stop != "literal" and border == "exact":
+        return cost, path + _descend(sp, last, t, ball)[1:], "forward", around, len(seen), expansions
+    ball.within(left[last])
+    v = last
+    while v != t:  # an interior cost or a wrong rule may lead through a node of no exact cost
+        v = next((u for u, w in sp.graph.out[v] if u in ball.cost and v in ball.cost and ball.cost[u] + w == ball.cost[v]), t)
         path.append(v)
     return cost, path, "forward", around, len(seen), expansions
 
 
+def _by_target(rows, answer):
+    """answer(row, memo) for rows sorted by target, with one memo for each target."""
+    memo, last, out = {}, None, []
+    for r in rows:
+        if r["t"] != last:
+            memo, last = {}, r["t"]
+        out.append(answer(r, memo))
+    return out
+
+
+def _dealt(queries: DataFrame) -> DataFrame:
+    return dealt(queries.select("qid", "s", "t"), "t", "qid")
+
+
 def run_astar(queries: DataFrame, sp: Space, bound: str = "zero", ties: str = "deep") -> DataFrame:
-    """A* for each (qid, s, t): RESULT rows; cost is null where t is out of reach."""
+    """A* for each (qid, s, t): RESULT rows; cost is null where t is out of reach. bound ``reverse`` searches plainly from t."""
 
     def run(x: Space, rows):
-        out = []
-        for r in rows:
-            cost, path, n, e = astar(x, x.graph.at(r["s"]), x.graph.at(r["t"]), bound, ties)
-            out.append((r["qid"], None if cost is None else int(cost), [int(x.graph.ids[v]) for v in path], "forward", 0, n, e, n))
-        return out
+        def answer(r, memo):
+            s, t = x.graph.at(r["s"]), x.graph.at(r["t"])
+            cost, path, n, e = reverse_search(x, s, t) if bound == "reverse" else astar(x, s, t, bound, ties, memo)
+            return r["qid"], None if cost is None else int(cost), [int(x.graph.ids[v]) for v in path], "forward", 0, n, e, n
+
+        return _by_target(rows, answer)
 
     return local_rows(_dealt(queries), sp, run, RESULT)
 
@@ -210,11 +290,11 @@ def run_hybrid(queries: DataFrame, sp: Space, **options) -> DataFrame:
     """The hybrid search for each (qid, s, t): RESULT rows."""
 
     def run(x: Space, rows):
-        out = []
-        for r in rows:
-            cost, path, mode, a, f, e = hybrid(x, x.graph.at(r["s"]), x.graph.at(r["t"]), **options)
-            out.append((r["qid"], None if cost is None else int(cost), [int(x.graph.ids[v]) for v in path], mode, a, f, e, a + f))
-        return out
+        def answer(r, memo):
+            cost, path, mode, a, f, e = hybrid(x, x.graph.at(r["s"]), x.graph.at(r["t"]), memo=memo, **options)
+            return r["qid"], None if cost is None else int(cost), [int(x.graph.ids[v]) for v in path], mode, a, f, e, a + f
+
+        return _by_target(rows, answer)
 
     return local_rows(_dealt(queries), sp, run, RESULT)
 
@@ -222,32 +302,31 @@ def run_hybrid(queries: DataFrame, sp: Space, **options) -> DataFrame:
 def run_choices(queries: DataFrame, sp: Space, choices: dict[str, np.ndarray]) -> DataFrame:
     """The hybrid search under each choice of kept nodes, beside A* on all vectors (choice ``full``).
 
-    choices: positions of the kept nodes. The graph and its vectors are sent once for all
-    choices; returns (choice, qid, cost, accessed_surround, accessed_forward, accessed_total).
+    choices: positions of the kept nodes. The graph and its vectors are sent once for all choices,
+    and the costs around a target are searched once for all of them; returns (choice, qid, cost,
+    accessed_surround, accessed_forward, accessed_total).
     """
 
     def run(x, rows):
         whole, kept = x
-        made, memo, out = {}, {}, []
+        made, memo, ball, last, out = {}, {}, None, None, []
         for r in rows:
             s, t, name = whole.graph.at(r["s"]), whole.graph.at(r["t"]), r["choice"]
+            if (t, name) != last:
+                ball = ball if last and last[0] == t else Ball(whole.graph.back, t)
+                memo, last = {("ball", t): ball}, (t, name)
             if name == "full":
-                cost, _, forward, _ = astar(whole, s, t, "refs")
+                cost, _, forward, _ = astar(whole, s, t, "refs", memo=memo)
                 around = 0
             else:
                 if name not in made:
-                    fwd = np.full_like(whole.fwd, np.nan)
-                    fwd[kept[name]] = whole.fwd[kept[name]]
-                    memo, made = {}, {name: Space(whole.graph, fwd, whole.bwd, whole.xy, whole.mode)}  # rows come by choice
-                if ("region", t) not in memo:
-                    memo.clear()
+                    made[name] = whole.keeping(kept[name])
                 cost, _, _, around, forward, _ = hybrid(made[name], s, t, memo=memo, with_path=False)
             out.append((name, r["qid"], None if cost is None else int(cost), around, forward, around + forward))
         return out
 
     names = F.explode(F.array(*(F.lit(c) for c in ("full", *choices))))
-    n = int(queries.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    tasks = queries.select("qid", "s", "t").withColumn("choice", names).repartition(n, "choice", "t").sortWithinPartitions("choice", "t")
+    tasks = dealt(queries.select("qid", "s", "t").withColumn("choice", names), "t", "choice")
     return local_rows(tasks, (sp, choices), run, "choice string, qid long, cost long, accessed_surround long, accessed_forward long, accessed_total long")
 
 
@@ -255,13 +334,15 @@ def run_border(queries: DataFrame, sp: Space, phase: str = "exact") -> DataFrame
     """(qid, node_id, d): the region around each target (``interior``) or its border with exact costs."""
 
     def run(x: Space, rows):
-        out = []
-        for r in rows:
-            t = x.graph.at(r["t"])
-            region, edge = surround(x, t)
-            found = region if phase == "interior" else exact_border(x, t, region, edge)[0]
-            out += [(r["qid"], int(x.graph.ids[v]), int(d)) for v, d in found.items()]
-        return out
+        def answer(r, memo):
+            if "found" not in memo:
+                t = x.graph.at(r["t"])
+                region, edge = surround(x, t)
+                found = region if phase == "interior" else exact_border(x, t, region, edge)[0]
+                memo["found"] = [(int(x.graph.ids[v]), int(d)) for v, d in found.items()]
+            return [(r["qid"], *f) for f in memo["found"]]
+
+        return [row for part in _by_target(rows, answer) for row in part]
 
     return local_rows(_dealt(queries), sp, run, "qid long, node_id long, d long")
 
@@ -271,8 +352,7 @@ def estimate(sp: Space, u: int, v: int) -> float:
     if u == v:
         return 0.0
     around_v, border_v = surround(sp, v)
-    swap = Space(Csr(sp.graph.ids, sp.graph.back, sp.graph.out), sp.fwd, sp.bwd, sp.xy, sp.mode)
-    around_u, exit_u = surround(swap, u)
+    around_u, exit_u = surround(sp.flipped, u)
     direct = around_v.get(u, _INF) if not sp.embedded[u] and not sp.embedded[v] else _INF
     if not exit_u or not border_v:
         return direct
@@ -288,6 +368,3 @@ def run_estimate(queries: DataFrame, sp: Space) -> DataFrame:
 
     return local_rows(_dealt(queries), sp, run, "qid long, bound double")
 
-
-def _dealt(queries: DataFrame) -> DataFrame:
-    return queries.select("qid", "s", "t").repartition(int(queries.sparkSession.conf.get("spark.sql.shuffle.partitions")), "qid")
