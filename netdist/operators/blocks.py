@@ -13,7 +13,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, functions as F
 
 from netdist.functions import bound
-from netdist.operators.distances import _checkpoint_dir
+from netdist.operators.distances import shared_dir
 from netdist.sources.networks import RoadGraph
 
 #: Nodes of a cell; the arcs of one cell are held by one task.
@@ -103,7 +103,7 @@ def _rounds(g: RoadGraph, tasks: DataFrame, attr: str, parts: DataFrame, emb: Da
 
     tasks: q, start, goal (null: none), upper, ft (the goal's vector, or null).
     """
-    _checkpoint_dir(g.nodes.sparkSession)
+    shared_dir(g.nodes.sparkSession)
     parts = parts.checkpoint()
     to = parts.select(F.col("node_id").alias("dst"), F.col("cell").alias("cell_to"))
     arcs = g.attr(attr).join(parts.select(F.col("node_id").alias("src"), "cell"), "src").join(to, "dst")

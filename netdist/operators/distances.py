@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import os
+import tempfile
+import uuid
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, functions as F
@@ -34,7 +38,6 @@ def waves(g: RoadGraph, sources: DataFrame, attr: str, direction: str = "from",
     their tail and stay so. limit bounds the cost. Rounds end when nothing improves.
     """
     spark = g.nodes.sparkSession
-    _checkpoint_dir(spark)
     arcs = (g if direction == "from" else g.reverse()).attr(attr).repartition("src").cache()
     settled = cut(sources.select("s", F.col("s").alias("node_id"), F.lit(0).cast("long").alias("d")))
     open_, rounds = settled, 0
@@ -52,15 +55,14 @@ def waves(g: RoadGraph, sources: DataFrame, attr: str, direction: str = "from",
     return cut(settled)
 
 
-def _checkpoint_dir(spark) -> None:
-    import os
-    import tempfile
-
+def shared_dir(spark) -> str:
+    """The folder named by spark.checkpoint.dir; a temporary one where none is set and Spark runs in one process (tests)."""
     if not spark.sparkContext.getCheckpointDir():
         named = spark.conf.get("spark.checkpoint.dir", None)
         if not named and not spark.sparkContext.master.startswith("local"):
             raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         spark.sparkContext.setCheckpointDir(named or "file://" + os.path.join(tempfile.gettempdir(), "checkpoints"))
+    return spark.sparkContext.getCheckpointDir()
 
 
 def cut(df: DataFrame) -> DataFrame:
@@ -69,11 +71,8 @@ def cut(df: DataFrame) -> DataFrame:
     Unlike a checkpoint it drops the constraints that Catalyst derives from a plan. Loops over
     checkpoints became slower with each round (a join of nine rows took 16 s); these did not.
     """
-    import uuid
-
     spark = df.sparkSession
-    _checkpoint_dir(spark)
-    path = f"{spark.sparkContext.getCheckpointDir()}/rounds/{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark)}/rounds/{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
@@ -99,7 +98,6 @@ def floyd(g: RoadGraph, attr: str, most: int = 2_000) -> DataFrame:
 
 def component_labels(g: RoadGraph) -> DataFrame:
     """node_id and the least id it is connected with, whatever the arcs' direction (min-label rounds)."""
-    _checkpoint_dir(g.nodes.sparkSession)
     e = g.edges.select("src", "dst")
     both = e.unionByName(e.select(F.col("dst").alias("src"), F.col("src").alias("dst"))).distinct().cache()
     labels = cut(g.nodes.select("node_id", F.col("node_id").alias("label")))

@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
 from netdist.functions.bound import gaps
-from netdist.plans.executor import MOST_LOCAL, Ball, Csr, csr, dealt, local_rows, reach
+from netdist.plans.executor import ARC, MOST_LOCAL, Ball, Csr, choose_executor, csr, dealt, local_rows, reach
 from netdist.sources.networks import RoadGraph
 
 _INF = float("inf")
@@ -58,7 +58,7 @@ def space(g: RoadGraph, attr: str, emb: DataFrame | None = None, mode: str = "sy
     graph = graph or csr(g, attr, most)
     n, fwd, bwd = len(graph.ids), None, None
     if emb is not None:
-        too_many = F.size("fwd") * n + len(graph.w) > most
+        too_many = F.size("fwd") * n + ARC * len(graph.w) > most
         row = F.when(too_many, F.raise_error(F.lit(f"{len(graph.w)} arcs and the vectors of {n} nodes are too many for the local executor (over {most}): use operators.blocks"))).otherwise(F.col("node_id")).cast("long")
         names = ["fwd", "bwd"] if mode == "two_sided" else ["fwd"]
         rows = emb.select(row.alias("node_id"), *names).limit(n + 1).toArrow()
@@ -71,6 +71,31 @@ def space(g: RoadGraph, attr: str, emb: DataFrame | None = None, mode: str = "sy
     return Space(graph, fwd, bwd, xy, mode)
 
 
+def space_of_refs(g: RoadGraph, attr: str, refs: DataFrame, graph: Csr, mode: str = "symmetric", most: int = MOST_LOCAL) -> Space:
+    """A space with the full embedding of refs (ref_ix, node_id), one search a reference; no table of vectors between."""
+    n, k = len(graph.ids), refs.count()
+    if choose_executor(len(graph.w), n, k * (2 if mode == "two_sided" else 1), most) != "local":
+        raise ValueError(f"{len(graph.w)} arcs and {k} components for each of {n} nodes are too many for the local executor: use operators.blocks")
+    sp = space(g, attr, None, mode, graph)
+
+    def run(c: Csr, rows):
+        out = []
+        for r in rows:
+            for way, arcs in (("fwd", c.back), ("bwd", c.out))[: 1 + (mode == "two_sided")]:
+                d = np.full(n, np.inf)
+                found = reach(arcs, c.at(r["node_id"]))
+                d[list(found)] = list(found.values())
+                out.append((r["ref_ix"], way, d.tobytes()))
+        return out
+
+    rows = local_rows(dealt(refs.select("ref_ix", "node_id"), "node_id"), graph, run, "ref_ix long, way string, d binary").toArrow().to_pylist()
+    for way in ("fwd", "bwd")[: 1 + (mode == "two_sided")]:
+        of = {r["ref_ix"]: np.frombuffer(r["d"]) for r in rows if r["way"] == way}
+        setattr(sp, way, np.stack([of[i] for i in range(k)], axis=1))
+    sp.embedded = np.ones(n, bool)
+    return sp
+
+
 def _matrix(lists, at: np.ndarray, n: int) -> np.ndarray:
     """A row for each of n nodes: NaN without a vector, infinity for what is out of reach."""
     k = next((len(x) for x in lists if x.is_valid), 1)
@@ -219,7 +244,7 @@ def hybrid(sp: Space, s: int, t: int, stop: str = "exact_key", border: str = "ex
 
     tie = TIES[ties]
     best, parent, seen, expansions, last = {s: 0}, {s: None}, set(), 0, None
-    heap = [(rest(s), *tie(0, s), 0, s, False)]
+    heap = [(rest(s), False, *tie(0, s), 0, s, False)]
     while heap:
         f, *_, g, v, goal = heapq.heappop(heap)
         if goal:
@@ -232,7 +257,7 @@ def hybrid(sp: Space, s: int, t: int, stop: str = "exact_key", border: str = "ex
             last, cost = v, g + left[v]
             break
         if v in left and stop == "goal_entry":
-            heapq.heappush(heap, (g + left[v], *tie(g + left[v], v), g + left[v], v, True))
+            heapq.heappush(heap, (g + left[v], False, *tie(g + left[v], v), g + left[v], v, True))
             if border == "exact":
                 continue
         expansions += 1
@@ -242,7 +267,10 @@ def hybrid(sp: Space, s: int, t: int, stop: str = "exact_key", border: str = "ex
                 best[u], parent[u] = e, v
                 h = left[u] if u in left and stop == "exact_key" else rest(u)
                 if h < _INF:
-                    heapq.heappush(heap, (max(f if inherit else 0, e, e + h), *tie(e, u), e, u, False))
+                    # nodes expanded before wait behind new ones of the same key, the cheapest first: else a
+                    # bound that jumps at embedded nodes makes the same nodes improve again and again
+                    again = u in seen
+                    heapq.heappush(heap, (max(f if inherit else 0, e, e + h), again, *((e, u) if again else tie(e, u)), e, u, False))
     if last is None:
         return None, [], "unreachable", around, len(seen), expansions
     if not with_path:

@@ -64,6 +64,30 @@ def net_dir(spark: SparkSession, sf_dir: str, name: str) -> RoadGraph:
     return RoadGraph(nodes, ahead.unionByName(back), False)
 
 
+def road_net(spark: SparkSession, sf_dir: str, name: str, most: int) -> RoadGraph:
+    """The lattice of a table with up to ``most`` nodes on each link: junctions joined by chains, like a road network.
+
+    Node j of link l (twice the lower junction, plus 1 for a link down) has the id n + l * (most + 1) + j.
+    """
+    nodes, sides = _sides(spark, sf_dir, name)
+    n = F.broadcast(nodes.agg(F.count("*").alias("n")))
+    link = (2 * F.col("a") + (F.col("side") == "down").cast("long")).alias("l")
+    ends = nodes.select(F.col("node_id").alias("a"), "x", "y"), nodes.select(F.col("node_id").alias("b"), F.col("x").alias("x2"), F.col("y").alias("y2"))
+    links = sides.select("a", "b", link).withColumn("parts", h32("parts", F.col("l")) % (most + 1)).crossJoin(n)
+    inner = links.join(ends[0], "a").join(ends[1], "b").withColumn("j", F.explode(F.expr("CASE WHEN parts > 0 THEN sequence(1L, parts) ELSE array() END")))
+    share = F.col("j") / (F.col("parts") + 1)
+    at = lambda j: F.col("n") + F.col("l") * (most + 1) + j
+    placed = inner.select(at(F.col("j")).alias("node_id"), (F.col("x") + share * (F.col("x2") - F.col("x"))).alias("x"), (F.col("y") + share * (F.col("y2") - F.col("y"))).alias("y"))
+    steps = links.withColumn("j", F.explode(F.expr("sequence(0L, parts)")))
+    j, seg = F.col("j"), F.col("l") * (most + 1) + F.col("j")
+    arcs = steps.select(
+        F.when(j == 0, F.col("a")).otherwise(at(j)).alias("src"), F.when(j == F.col("parts"), F.col("b")).otherwise(at(j + 1)).alias("dst"),
+        (F.ceil(F.lit(100) / (F.col("parts") + 1)) + h32("seg", seg) % 30).alias("length"), (1 + h32("seg_t", seg) % 97).alias("time"),
+    )
+    both = arcs.unionByName(arcs.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "length", "time"))
+    return RoadGraph(nodes.unionByName(placed), both, True)
+
+
 def trade_graph(spark: SparkSession, sf_dir: str) -> RoadGraph:
     """Customers and suppliers (id + 10**9), an arc both ways for each pair that trades."""
     lines, orders = table(spark, sf_dir, "lineitem"), table(spark, sf_dir, "orders")

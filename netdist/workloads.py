@@ -213,11 +213,6 @@ def _w_sparse(spark, sf_dir, kind) -> DataFrame:
     return out
 
 
-def _share(c, g, share: float) -> list[int]:
-    """Positions that the gap rule keeps when its eps is tuned to a share of the nodes."""
-    return choose.for_budget(g, "length", 1, int(8 * share * len(c.ids)), graph=c)[1]
-
-
 def _by_choice(found: DataFrame, choices: dict, k: int) -> DataFrame:
     """Sizes and means of each choice, with the mean and costs of the full embedding beside them."""
     mine = Window.partitionBy("qid")
@@ -229,33 +224,6 @@ def _by_choice(found: DataFrame, choices: dict, k: int) -> DataFrame:
     return by.select("choice", F.lit(k).alias("k"), sizes[F.col("choice")].cast("long").alias("n_embedded"), (sizes[F.col("choice")] * F.lit(8 * k)).cast("long").alias("bytes"), "accessed_surround", "accessed_forward", "accessed_total", "full_accessed", F.round(100 * (F.col("accessed_total") / F.col("full_accessed") - 1), 3).alias("overhead_pct"), "mismatches")
 
 
-def _w_shares(spark, sf_dir, name="customer", rows=3, cols=3, shares=(0.1, 0.33, 0.5)) -> DataFrame:
-    """Search overhead at given shares of kept nodes: the gap rule against equally large baselines."""
-    g = net(spark, sf_dir, name)
-    c = csr(g, "length")
-    r = refs.grid(g, rows, cols)
-    choices = {}
-    for share in shares:
-        kept = _share(c, g, share)
-        ids = {"random": choose.hashed_sample(g, len(kept)), "every_jth": choose.every_jth(g, max(2, round(len(c.ids) / len(kept))), order="hash")}
-        choices[f"rule {share}"] = np.array(kept)
-        choices |= {f"{kind} {share}": np.searchsorted(c.ids, [x.node_id for x in nodes.collect()]) for kind, nodes in ids.items()}
-    sp = search.space(g, "length", embed.build(g, r, "length"), graph=c)
-    return _by_choice(search.run_choices(query_set(g.nodes), sp, choices), choices, sp.fwd.shape[1])
-
-
-def _w_tradeoff(spark, sf_dir, name="customer", rows_cols=((2, 2), (3, 3), (5, 5), (5, 9), (9, 10)), shares=(1.0, 0.5, 0.33)) -> DataFrame:
-    """Memory against accessed nodes: numbers of references x shares of kept nodes."""
-    g = net(spark, sf_dir, name)
-    c, out = csr(g, "length"), None
-    choices = {f"share {x}": np.arange(len(c.ids)) if x == 1 else np.array(_share(c, g, x)) for x in shares}
-    for rows, cols in rows_cols:
-        sp = search.space(g, "length", embed.build(g, refs.grid(g, rows, cols), "length"), graph=c)
-        row = _by_choice(search.run_choices(query_set(g.nodes), sp, choices), choices, sp.fwd.shape[1])
-        out = row if out is None else out.unionByName(row)
-    return out
-
-
 _KEPT_SQL = "SELECT node_id FROM nodes ORDER BY md5('emb:' || node_id), node_id LIMIT 294"
 SEEDS = ("ref", "ref1", "ref2", "ref3", "ref4")
 
@@ -321,20 +289,6 @@ FROM routes q JOIN exact g ON g.s = q.s AND g.node_id = q.t JOIN exact x ON x.s
     return " UNION ALL ".join(map(one, SEEDS))
 
 
-def _trade_search(spark, sf_dir) -> DataFrame:
-    """Zero and reference bounds on the graph of customers and suppliers, whose nodes have no positions."""
-    g, out = networks.trade_graph(spark, sf_dir), None
-    g = networks.RoadGraph(g.nodes.cache(), g.edges.cache(), g.symmetric)
-    q = query_set(g.nodes).cache()
-    for attr in ("price", "days"):
-        c = csr(g, attr)
-        emb = embed.build(g, refs.random(g, 16), attr)
-        for name, sp in (("zero", search.space(g, attr, graph=c)), ("refs", search.space(g, attr, emb, graph=c))):
-            row = search.run_astar(q, sp, name, "shallow").agg(F.sum("cost").alias("cost"), F.sum("accessed_total").alias("accessed_total")).select(F.lit(attr).alias("attr"), F.lit(name).alias("bound"), "cost", "accessed_total")
-            out = row if out is None else out.unionByName(row)
-    return out
-
-
 def _blocks_routes(spark, sf_dir) -> DataFrame:
     g = net(spark, sf_dir, "customer")
     emb = embed.build(g, refs.grid(g, 3, 3), "length").cache()
@@ -401,13 +355,6 @@ def _coverage(spark, sf_dir) -> DataFrame:
     return refs.covered_pairs(distances.floyd(g, "length")).groupBy("r").agg(F.count("*").alias("pairs"))
 
 
-def _coverage_tiny(spark, sf_dir) -> DataFrame:
-    g = networks.region_tree(spark, sf_dir)
-    sets = refs.coverage_sets(distances.floyd(g, "w"))
-    rows = [("optimal", *refs.coverage_optimal(sets, 2)), ("greedy", *refs.coverage_greedy(sets, 2))]
-    return spark.createDataFrame([(m, list(map(int, c)), n) for m, c, n in rows], "method string, refs array<long>, pairs long")
-
-
 def _max_gap(spark, sf_dir) -> DataFrame:
     g = net(spark, sf_dir, "customer")
     c, rows = csr(g, "length"), []
@@ -566,35 +513,32 @@ SELECT a.s AS r, count(*) AS pairs FROM exact a JOIN exact b ON a.s = b.s AND a.
         "route_cost_goal_entry": (lambda s, d: _hybrid_costs(s, d, stop="goal_entry").select("qid", "cost"), _route_sql()),
         "accessed_hybrid": (lambda s, d: measures.accessed(_hybrid_costs(s, d)), None),
         "surround_stats": (lambda s, d: measures.surround_stats(_hybrid_costs(s, d)), None),
-        "route_paths": (lambda s, d: _hybrid_costs(s, d).select("qid", "cost", "path"), None),
         "literal_stop_mismatch": (_literal_mismatch, None),
-        "estimate_any_pair": (_estimate, None),
-        "tree_stats": (_with_net(lambda g: distances.tree_stats(g, query_set(g.nodes).select("s").distinct(), "length")), None),
         "choose_gap_rule": (_with_net(lambda g: choose.by_rule(g, "length", "gap", 400)), None),
         "choose_chain_rule": (_with_net(lambda g: choose.by_rule(g, "length", "chain", 400)), None),
         "max_gap_audit": (_max_gap, None),
         "w_sparse_rule": (partial(_w_sparse, kind="rule"), None),
         "w_sparse_random": (partial(_w_sparse, kind="random"), None),
         "w_sparse_every_jth": (partial(_w_sparse, kind="every_jth"), None),
-        "w_tradeoff_city": (_w_tradeoff, None),
-        "w_tradeoff_continent": (partial(_w_tradeoff, name="orders", rows_cols=((2, 2), (5, 9), (10, 10)), shares=(1.0, 0.15)), None),
-        "w_shares_city": (_w_shares, None),
-        "w_shares_continent": (partial(_w_shares, name="orders", rows=5, cols=9, shares=(0.15, 0.33, 0.5)), None),
         "w_euclid_vs_refs": (_euclid_vs_refs, _euclid_vs_refs_sql()),
         "w_seed_spread": (_seed_spread, _seed_spread_sql()),
-        "w_trade_graph": (_trade_search, None),
         "bound_euclid": (_bound_euclid, f"""WITH RECURSIVE {n}, {_QUERIES_SQL}, qs AS (SELECT s FROM starts), {sql_dist('exact', 'qs', 'length')}
 SELECT q.qid, floor(sqrt(power(a.x - b.x, 2) + power(a.y - b.y, 2)) + 1e-6)::BIGINT AS bound, e.d AS exact FROM routes q JOIN nodes a ON a.node_id = q.s JOIN nodes b ON b.node_id = q.t JOIN exact e ON e.s = q.s AND e.node_id = q.t"""),
         "bound_sparse_zero": (_bound_sparse, _bound_sparse_sql()),
         "route_cost_blocks": (_blocks_routes, _route_sql()),
-        "coverage_optimal_tiny": (_coverage_tiny, None),
     }
     return out
 
 
+def _all() -> dict[str, tuple]:
+    from netdist import experiments, methods
+
+    return _catalog() | methods.catalog() | experiments.catalog()
+
+
 def queries() -> dict:
-    return {name: q for name, (q, _) in _catalog().items()}
+    return {name: q for name, (q, _) in _all().items()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {name: sql for name, (_, sql) in _catalog().items() if sql}
+    return {name: sql for name, (_, sql) in _all().items() if sql}
