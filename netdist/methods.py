@@ -103,11 +103,11 @@ def _estimate_sql() -> str:
   WHERE f.node_id NOT IN (SELECT node_id FROM kept) AND (r.d IS NULL OR f.d + e.length < r.d) GROUP BY f.s, e.{head})"""
 
     return f"""WITH RECURSIVE {sql_net('customer')}, {_QUERIES_SQL}, {_KEPT.format(n=294)}, {_GRID}, qs AS (SELECT s FROM starts), gs AS (SELECT t AS s FROM goals),
-{region('off', 'qs', 'src', 'dst')}, {region('into', 'gs', 'dst', 'src')}, {sql_dist('exact', 'qs', 'length')},
+{region('off', 'qs', 'src', 'dst')}, {region('inward', 'gs', 'dst', 'src')}, {sql_dist('exact', 'qs', 'length')},
 far AS (SELECT a.node_id AS u, b.node_id AS v, max(abs(a.d - b.d)) AS h FROM fwd a JOIN fwd b USING (s) WHERE a.node_id IN (SELECT node_id FROM kept) AND b.node_id IN (SELECT node_id FROM kept) GROUP BY ALL),
-through AS (SELECT q.qid, min(a.d + far.h + b.d) AS d FROM routes q JOIN off a ON a.s = q.s JOIN into b ON b.s = q.t JOIN far ON far.u = a.node_id AND far.v = b.node_id GROUP BY q.qid)
+through AS (SELECT q.qid, min(a.d + far.h + b.d) AS d FROM routes q JOIN off a ON a.s = q.s JOIN inward b ON b.s = q.t JOIN far ON far.u = a.node_id AND far.v = b.node_id GROUP BY q.qid)
 SELECT q.qid, (CASE WHEN q.s = q.t THEN 0 ELSE least(coalesce(g.d, 1e15), CASE WHEN q.s IN (SELECT node_id FROM kept) OR q.t IN (SELECT node_id FROM kept) THEN 1e15 ELSE coalesce(i.d, 1e15) END) END)::BIGINT AS bound, x.d AS exact
-FROM routes q LEFT JOIN through g USING (qid) LEFT JOIN into i ON i.s = q.t AND i.node_id = q.s JOIN exact x ON x.s = q.s AND x.node_id = q.t"""
+FROM routes q LEFT JOIN through g USING (qid) LEFT JOIN inward i ON i.s = q.t AND i.node_id = q.s JOIN exact x ON x.s = q.s AND x.node_id = q.t"""
 
 
 # ---------------------------------------------------------------- embeddings
@@ -147,7 +147,7 @@ def _space(spark, sf_dir, which) -> DataFrame:
     }[which]()
     out = None
     for name, (e, width) in made.items():
-        parts = F.size("fwd") + (F.size("bwd") if "bwd" in e.columns else F.lit(0))
+        parts = sum((F.coalesce(F.size(c), F.lit(0)) for c in ("fwd", "bwd") if c in e.columns), F.lit(0))
         row = e.agg(F.sum(parts * width).cast("long").alias("bytes")).select(F.lit(name).alias("config"), "bytes")
         out = row if out is None else out.unionByName(row)
     return out
@@ -159,9 +159,11 @@ def _space_sql(which) -> str:
     rows = {
         "space_full": [("all nodes, 9 references", n, 8), ("four-byte components", n, 4)],
         "space_sparse": [(f"{k} nodes, 9 references", f"least({k}, {n})", 8) for k in (294, 750)],
-        "space_multi_attr": [("two attributes", n, 16), ("two-sided", n, 16)],
+        "space_multi_attr": [("two attributes", n, 16)],
     }[which]
-    return " UNION ALL ".join(base.format(*r) for r in rows)
+    two_sided = f"""SELECT * FROM (WITH RECURSIVE {sql_net('customer', True)}, {_refs_sql('grid', 3, 3)}, rs AS (SELECT node_id AS s FROM refs), {sql_dist('fwd', 'rs', 'length', True)}, {sql_dist('bwd', 'rs', 'length')}
+SELECT 'two-sided' AS config, ((SELECT count(DISTINCT node_id) FROM fwd) + (SELECT count(DISTINCT node_id) FROM bwd)) * (SELECT count(*) FROM refs) * 8 AS bytes)"""
+    return " UNION ALL ".join([base.format(*r) for r in rows] + [two_sided] * (which == "space_multi_attr"))
 
 
 # ---------------------------------------------------------------- searches
@@ -253,8 +255,8 @@ pairs AS (SELECT a.s AS r, a.node_id AS s, b.node_id AS t FROM exact a JOIN exac
 
 
 _TINY_SQL = f"""WITH RECURSIVE {_covered_sql(_TREE_NET_SQL)}, single AS (SELECT r, count(*) AS n FROM pairs GROUP BY r),
-both AS (SELECT a.r AS a, b.r AS b, count(*) AS n FROM pairs a JOIN pairs b ON a.s = b.s AND a.t = b.t AND a.r < b.r GROUP BY ALL),
-two AS (SELECT x.r AS a, y.r AS b, x.n + y.n - coalesce(both.n, 0) AS n FROM single x JOIN single y ON x.r < y.r LEFT JOIN both ON both.a = x.r AND both.b = y.r),
+met AS (SELECT a.r AS a, b.r AS b, count(*) AS n FROM pairs a JOIN pairs b ON a.s = b.s AND a.t = b.t AND a.r < b.r GROUP BY ALL),
+two AS (SELECT x.r AS a, y.r AS b, x.n + y.n - coalesce(met.n, 0) AS n FROM single x JOIN single y ON x.r < y.r LEFT JOIN met ON met.a = x.r AND met.b = y.r),
 one AS (SELECT r FROM single ORDER BY n DESC, r LIMIT 1)
 SELECT 'optimal' AS method, a AS first, b AS second, n AS pairs FROM (SELECT * FROM two ORDER BY n DESC, a, b LIMIT 1)
 UNION ALL SELECT 'greedy', r, other, n FROM (SELECT one.r, CASE WHEN two.a = one.r THEN two.b ELSE two.a END AS other, two.n FROM one JOIN two ON one.r IN (two.a, two.b) ORDER BY n DESC, other LIMIT 1)"""
