@@ -35,7 +35,7 @@ from netdist.llm.hashes import Intervals, chunks, window_min
 LENGTH, GRAM = 200, 32
 REACH = LENGTH - GRAM
 #: Different surroundings of one anchor that go to one task, and the middles compared where there are more.
-MOST_WAYS, CORES = 5_000, 8
+MOST_WAYS, CORES = 200_000, 8
 #: A surrounding's row: ``run`` is the distance to its last repeat in the document, close ones only.
 _ANCHOR = "doc_id long, key int, g long, c long, at int, run int"
 BYTES_AT_ONCE, TEXTS_AT_ONCE = 1_000_000, 50_000
