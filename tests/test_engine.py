@@ -4,7 +4,7 @@ from pyspark.sql import functions as F
 
 from netdist.functions import bound, sql
 from netdist.operators import blocks, choose, distances, embed, frontier, graph, measures, refs, search
-from netdist.plans.executor import Csr, choose_executor, csr, reach
+from netdist.plans.executor import Ball, Csr, choose_executor, csr, reach
 from netdist.sources import networks
 from netdist.sources.networks import RoadGraph, net, net_dir, query_set
 from netdist.streaming import requests as stream
@@ -289,6 +289,92 @@ def test_streams_equal_their_batch_twins(spark, tmp_path):
     assert all(r.bound <= answers[r.event_id] for r in drain(stream.with_bound(few, emb)))
 
 
+def _drain(spark, df, name, mode="append"):
+    q = df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.table(name).collect()
+
+
+def _files(spark, path, *groups):
+    """A stream source of one file for each group of (event_id, ts, user_id), read in this order."""
+    import time
+
+    for k, rows in enumerate(groups):
+        frame = spark.createDataFrame([(i, ts, u, "view", 0.0, '{"k": %d}' % (i % 3)) for i, ts, u in rows], "event_id long, ts string, user_id long, event_type string, value double, props string")
+        frame.withColumn("ts", F.col("ts").cast("timestamp_ntz")).coalesce(1).write.mode("append").parquet(path)
+        time.sleep(1.1)
+
+
+def test_late_rows_are_dropped_past_the_watermark(spark, tmp_path):
+    src = str(tmp_path / "late")
+    _files(spark, src, [(1, "2024-01-01 10:00:00", 1), (2, "2024-01-03 10:00:00", 1)], [(4, "2024-01-03 11:00:00", 2)], [(3, "2024-01-01 11:00:00", 1), (5, "2024-01-08 00:00:00", 1)])
+    rows = spark.readStream.schema(stream.EVENTS).option("maxFilesPerTrigger", 1).parquet(src).select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", F.lit(1).alias("s"), F.lit(2).alias("t"))
+    got = {str(r.start)[:10]: r.requests for r in _drain(spark, stream.windowed(rows), "late_windows")}
+    assert got == {"2024-01-01": 1, "2024-01-03": 2}  # row 3 came after its day had closed; the batch twin counts 2 there
+
+
+def test_sessions_repeats_and_followers_of_a_stream(spark, tmp_path):
+    src = str(tmp_path / "more")
+    _files(spark, src, [(1, "2024-01-01 10:00:00", 1), (4, "2024-01-01 10:20:00", 1), (7, "2024-01-01 12:00:00", 1), (2, "2024-01-01 10:10:00", 2)], [(9, "2024-01-05 00:00:00", 3)])
+    read = lambda: stream.requests(spark, src, 5)
+    sessions = {(str(r.start), r.user_id): r.requests for r in _drain(spark, stream.sessions(read()), "user_sessions")}
+    assert sessions == {("2024-01-01 10:00:00", 1): 2, ("2024-01-01 12:00:00", 1): 1, ("2024-01-01 10:10:00", 2): 1}
+    once = {r.event_id for r in _drain(spark, stream.once(read()), "first_requests")}
+    assert len(once & {1, 4, 7}) == 1 and {2, 9} <= once  # 1, 4 and 7 ask for the same route
+    pairs = {(r.event_id, r.event_2) for r in _drain(spark, stream.followed(read(), read()), "followers")}
+    assert pairs == {(1, 4)}
+
+
+def test_ball_grows_to_what_is_asked(city):
+    _, c, *_ = city
+    whole, ball = reach(c.back, 7), Ball(c.back, 7)
+    for limit in (500, 200, 3000):
+        assert set(ball.within(limit)) == {v for v, d in whole.items() if d <= limit}
+    assert ball.up_to(900)[-1] == 900 and ball.cost[900] == whole[900]
+
+
+def test_too_many_vectors_and_broken_arcs_are_refused(spark, city):
+    g, c, q, emb, _ = city
+    with pytest.raises(Exception, match="too many"):
+        search.space(g, "length", emb, graph=c, most=12 * len(c.w) + 9 * 1500 - 1)
+    with pytest.raises(ValueError, match="too many"):
+        csr(g, "length", most=1000)
+    with pytest.raises(ValueError, match="too many"):
+        search.space_of_refs(g, "length", refs.grid(g, 3, 3), c, most=20_000)
+    lost = RoadGraph(g.nodes.where("node_id <> 5"), g.edges, True)
+    with pytest.raises(ValueError, match="nodes"):
+        csr(lost, "length")
+
+
+def test_vectors_by_table_and_by_search_are_one(spark, city):
+    g, c, _, emb, _ = city
+    r = refs.grid(g, 3, 3)
+    assert np.array_equal(search.space(g, "length", emb, graph=c).fwd, search.space_of_refs(g, "length", r, c).fwd)
+    d = net_dir(spark, D, "supplier")
+    cd, rd = csr(d, "length"), refs.grid(d, 2, 2)
+    a, b = search.space(d, "length", embed.build(d, rd, "length", "two_sided"), "two_sided", cd), search.space_of_refs(d, "length", rd, cd, "two_sided")
+    assert np.array_equal(a.fwd, b.fwd) and np.array_equal(a.bwd, b.bwd)
+
+
+def test_even_choice_has_its_size(city):
+    g, *_ = city
+    for size in (1, 294, 650, 1499):
+        kept = {r.node_id for r in choose.evenly(g, size).collect()}
+        assert len(kept) == size
+
+
+def test_rules_beat_random_on_a_road_like_network(spark):
+    g = networks.road_net(spark, D, "supplier", 5)
+    g = RoadGraph(g.nodes.cache(), g.edges.cache(), True)
+    c = csr(g, "length")
+    sp, q = search.space_of_refs(g, "length", refs.grid(g, 3, 3), c), query_set(g.nodes, 10, 10)
+    gap = np.array(choose.pick_gap(c, 120))
+    random = np.searchsorted(c.ids, [r.node_id for r in choose.hashed_sample(g, len(gap)).collect()])
+    got = search.run_choices(q, sp, {"gap": gap, "list": np.array(choose.pick_chain(c, 125)), "random": random}).groupBy("choice").agg(F.sum("accessed_total").alias("n"), F.sum("cost").alias("cost"))
+    n = {r.choice: r for r in got.collect()}
+    assert n["full"].n <= n["gap"].n < n["random"].n and n["list"].n < n["random"].n and len({r.cost for r in n.values()}) == 1
+
+
 def test_plans_prune_columns_and_avoid_cartesian_products(spark):
     g = net(spark, D, "customer")
     plan = g.nodes._jdf.queryExecution().toString()
