@@ -207,7 +207,7 @@ def _w_sparse(spark, sf_dir, kind) -> DataFrame:
     for eps in EPSILONS:
         rule = choose.by_rule(g, "length", "gap", eps, c).cache()
         size = rule.count()
-        kept = {"rule": lambda: rule, "random": lambda: choose.hashed_sample(g, size), "every_jth": lambda: choose.every_jth(g, max(2, round(g.nodes.count() / size)), order="hash")}[kind]()
+        kept = {"rule": lambda: rule, "list": lambda: choose.by_rule(g, "length", "chain", eps, c).cache(), "random": lambda: choose.hashed_sample(g, size), "every_jth": lambda: choose.evenly(g, size)}[kind]()
         row = _sparse_row(g, q, c, emb, kept, "length", {"eps": eps})
         out = row if out is None else out.unionByName(row)
     return out
@@ -518,6 +518,7 @@ SELECT a.s AS r, count(*) AS pairs FROM exact a JOIN exact b ON a.s = b.s AND a.
         "choose_chain_rule": (_with_net(lambda g: choose.by_rule(g, "length", "chain", 400)), None),
         "max_gap_audit": (_max_gap, None),
         "w_sparse_rule": (partial(_w_sparse, kind="rule"), None),
+        "w_sparse_list": (partial(_w_sparse, kind="list"), None),
         "w_sparse_random": (partial(_w_sparse, kind="random"), None),
         "w_sparse_every_jth": (partial(_w_sparse, kind="every_jth"), None),
         "w_euclid_vs_refs": (_euclid_vs_refs, _euclid_vs_refs_sql()),
