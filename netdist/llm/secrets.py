@@ -1,7 +1,7 @@
 """Secret scan with a recursive decoding worklist.
 
 The raw text is the first layer. Each layer is scanned, then every encoded stretch of it (percent
-escapes, Unicode escapes, base64 at each of its four phases and over line breaks, and compressed
+escapes, Unicode escapes, UTF-16, base64 at each of its four phases and over line breaks, and compressed
 bytes in decoded layers) is decoded into a layer of its own that remembers, for each character, the
 stretch of the original text it came from. Bytes become the characters of the same number, so no
 layer is refused: patterns and encodings are ASCII and find the readable stretches between others.
@@ -35,7 +35,9 @@ _ACCESS = re.compile(r"AKIA[A-Z0-9]{14,}")
 _HEX = re.compile(r"[0-9a-f]{16,}")
 _PERCENT = re.compile(r"%[0-9A-Fa-f]{2}")
 _PERCENTS = re.compile(r"(?:%[0-9A-Fa-f]{2})+")
-_ESCAPE = re.compile(r"\\u\{([0-9A-Fa-f]{1,6})\}|\\u([0-9A-Fa-f]{4})|\\x([0-9A-Fa-f]{2})|&#x([0-9A-Fa-f]{1,6});")
+_ESCAPE = re.compile(r"\\u\{([0-9A-Fa-f]{1,6})\}|\\u([0-9A-Fa-f]{4})|\\U([0-9A-Fa-f]{8})|\\x([0-9A-Fa-f]{2})|%u([0-9A-Fa-f]{4})|&#[xX]0*([0-9A-Fa-f]{1,6});|&#0*(?P<decimal>[0-9]{1,7});")
+#: Plain characters in two bytes each, either byte first.
+_WIDE = re.compile(r"(?:[\t\n\r -~]\0){4,}|(?:\0[\t\n\r -~]){4,}")
 _BASE64 = re.compile(r"[A-Za-z0-9+/_-]{16,}+={0,2}")
 _BREAK = r"[ \t]*+(?:\r?\n|\r|(?:\\r)?\\n)[ \t>]*+"
 _WRAPPED = re.compile(rf"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]++(?:{_BREAK}[A-Za-z0-9+/_-]++)++={{0,2}}")
@@ -110,17 +112,21 @@ def _kinds_inflated(raw: bytes, at: int, known: dict) -> tuple[set[int], int, bo
     return kinds, end, done
 
 
-def _escapes(layer: Layer, pattern: re.Pattern, value) -> Layer | None:
-    """The layer with every match of pattern replaced by value(match); None if it has none."""
+def _escapes(layer: Layer, pattern: re.Pattern, value, width: int = 0) -> Layer | None:
+    """The layer with every match of pattern replaced by value(match); None if it has none.
+
+    width: characters that each new one stands for; 0 where all of them stand for the whole match.
+    """
     text, starts, ends, end = [], [], [], 0
     for m in pattern.finditer(layer.text):
         new = value(m)
         if new is None:
             continue
-        text += [layer.text[end : m.start()], new]
-        starts += [layer.starts[end : m.start()], np.full(len(new), layer.starts[m.start()])]
-        ends += [layer.ends[end : m.start()], np.full(len(new), layer.ends[m.end() - 1])]
-        end = m.end()
+        a, b = m.span()
+        text += [layer.text[end:a], new]
+        starts += [layer.starts[end:a], layer.starts[a:b:width] if width else np.full(len(new), layer.starts[a])]
+        ends += [layer.ends[end:a], layer.ends[a + width - 1 : b : width] if width else np.full(len(new), layer.ends[b - 1])]
+        end = b
     return Layer("".join([*text, layer.text[end:]]), np.concatenate([*starts, layer.starts[end:]]), np.concatenate([*ends, layer.ends[end:]])) if end else None
 
 
@@ -129,7 +135,7 @@ def _from_percents(m: re.Match) -> str:
 
 
 def _from_escape(m: re.Match) -> str | None:
-    code = int(next(x for x in m.groups() if x), 16)
+    code = int(m["decimal"]) if m["decimal"] else int(m[m.lastindex], 16)
     return chr(code) if code < 0x110000 and not 0xD800 <= code < 0xE000 else None
 
 
@@ -143,9 +149,18 @@ def _runs(text: str):
             yield "".join(r.group() for r in lines), np.concatenate([np.arange(r.start(), r.end()) for r in lines])
 
 
+def _from_wide(m: re.Match) -> str:
+    return m.group().replace("\0", "")
+
+
+def _encoded(text: str) -> bool:
+    """Whether a text holds escapes or UTF-16."""
+    return bool(_PERCENT.search(text) or ("\\" in text or "%u" in text or "&#" in text) and _ESCAPE.search(text) or "\0" in text and _WIDE.search(text))
+
+
 def _telling(text: str) -> bool:
     """Whether a decoded text holds anything to report or to decode."""
-    return bool(base_spans(text) or _PERCENT.search(text) or _ESCAPE.search(text) or _PACKED.search(text.encode("latin-1")) or next(_runs(text), None))
+    return bool(base_spans(text) or _encoded(text) or _PACKED.search(text.encode("latin-1")) or next(_runs(text), None))
 
 
 def _from_base64(layer: Layer):
@@ -179,7 +194,7 @@ def _decoded(text: str, known: dict) -> tuple[set[tuple[int, int, int]], int]:
             if done is False:
                 begun = min(begun, int(layer.starts[m.start()]))
             at = end if done else m.start() + 1
-        inner = [x for x in (_escapes(layer, _PERCENTS, _from_percents), _escapes(layer, _ESCAPE, _from_escape)) if x]
+        inner = [x for x in (_escapes(layer, _PERCENTS, _from_percents, 3), _escapes(layer, _ESCAPE, _from_escape), _escapes(layer, _WIDE, _from_wide, 2)) if x]
         for new in (*inner, *_from_base64(layer)):
             if not new.text or (key := (hashlib.sha256(new.text.encode("utf-8", "surrogatepass")).digest(), int(new.starts[0]), int(new.ends[-1]))) in seen:
                 continue
@@ -193,7 +208,7 @@ def _decoded(text: str, known: dict) -> tuple[set[tuple[int, int, int]], int]:
 def all_spans(text: str) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, int]]]:
     """(base spans, base and decoded spans) of one text, each sorted."""
     base = base_spans(text)
-    if not (_PERCENT.search(text) or "\\" in text and _ESCAPE.search(text) or "&#x" in text or next(_runs(text), None)):
+    if not (_encoded(text) or next(_runs(text), None)):
         return base, base
     # a decoded match that lies in a base span of its kind is that span, seen through an encoding
     extra = [s for s in _decoded(text, {})[0].difference(base) if not any(k == s[1] and a <= s[0] and s[2] <= b for a, k, b in base)]

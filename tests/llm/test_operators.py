@@ -434,6 +434,21 @@ def test_op9_finds_base64_at_any_phase_and_over_line_ends():
     assert len(_assigned(f"see {once} and {once} now")) == 2
 
 
+def test_op9_decodes_wide_characters_and_all_escapes():
+    for wide in ("utf-16", "utf-16-le", "utf-16-be"):
+        for content in (f"x {SECRET}", f"{SECRET} y", f"\n{SECRET}\n"):
+            assert _assigned(f"see {_in_base64(content.encode(wide))} now"), wide
+            assert _assigned(f"see {_in_base64(zlib.compress((content + ' filler text' * 9).encode(wide)))} now"), wide
+            assert _assigned("see " + "".join(f"%{b:02X}" for b in content.encode(wide)) + " now"), wide
+    for form in ("&#{};", "&#0{};", "&#x{:x};", "&#X{:04X};", "%u{:04x}", "\\U{:08x}", "\\u{:04X}", "\\u{{{:x}}}", "\\x{:02x}"):
+        text = "see " + "".join(form.format(ord(c)) for c in SECRET) + " now"
+        assert _assigned(text) == [(4, 0, len(text) - 4)], form
+    # a match in a long escaped stretch is reported at its own place
+    text = "".join(f"%{ord(c):02X}" for c in f"some words {SECRET} and more")
+    assert _assigned(text) == [(33, 0, 33 + 3 * len(SECRET))]
+    assert not _assigned("100%u &#0; &#9999999; \\UFFFFFFFF \\ud83d a\0b\0")
+
+
 def test_secret_base_matches_plain_patterns():
     import re
 
