@@ -50,26 +50,40 @@ def spread(df: DataFrame, *columns: str) -> DataFrame:
     return picked.repartition(max(want, spark.sparkContext.defaultParallelism))
 
 
+#: A node of more edges than this, and than a share of 1 / MOST_HUBS of all, is a hub.
+HUB_EDGES, MOST_HUBS = 256, 20_000
+
+
+def _with_least(pairs: DataFrame, n_pairs: int) -> DataFrame:
+    """Rows (u, v) of pairs with m, the least v of their u.
+
+    The few minima of hubs are broadcast, so a node that holds a third of all edges never comes
+    together in one task: as each edge counts once at its u, fewer than MOST_HUBS nodes are hubs.
+    """
+    sizes = pairs.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n"))
+    hub = F.col("n") > max(HUB_EDGES, n_pairs // MOST_HUBS)
+    dealt = pairs.join(F.broadcast(sizes.where(hub).select("u", "m")), "u", "left")
+    few = dealt.where("m is null").drop("m").join(sizes.where(~hub).select("u", "m"), "u")
+    return dealt.where("m is not null").unionByName(few)
+
+
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """Connected components of undirected edges (a LONG, b LONG) as rows (node, component).
 
     component is the smallest node id reachable. Alternating star contraction: every round links
     each node's larger neighbours, then its smaller ones, to the least id seen. The number of
-    rounds is logarithmic in practice, every round is a group-by and a join without hot groups
-    (a star's centre appears once per distinct neighbour and minima are pre-aggregated), and the
+    rounds is logarithmic in practice; minima are pre-aggregated, those of hubs broadcast, and the
     state is stored each round. Isolated nodes don't appear. An empty input gives no rows.
     """
     pairs = stored(edges.where("a <> b").select(F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")).distinct(), "edges")
     if pairs.isEmpty():
         return pairs.select(F.col("hi").alias("node"), F.col("lo").alias("component"))
     for _ in range(most_rounds):
+        n_pairs = pairs.count()
         both = pairs.select(F.col("hi").alias("u"), F.col("lo").alias("v")).unionByName(pairs.select(F.col("lo").alias("u"), F.col("hi").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.where("v > u").join(least, "u").select(F.col("v").alias("hi"), F.col("m").alias("lo")).where("hi <> lo").distinct()
-        least = large.groupBy("hi").agg(F.min("lo").alias("m"))
-        small = large.join(least, "hi")
-        after = small.select(F.col("lo").alias("hi"), F.col("m").alias("lo")).where("hi <> lo").unionByName(least.select("hi", F.col("m").alias("lo"))).distinct()
-        after = stored(after, "edges")
+        large = _with_least(both, 2 * n_pairs).where("v > u").select(F.col("v").alias("u"), F.least("u", "m").alias("v")).distinct()
+        small = _with_least(large, n_pairs)
+        after = stored(small.select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("hi"), F.col("m").alias("lo")).distinct(), "edges")
         moved = after.join(pairs, ["hi", "lo"], "left_anti").isEmpty() and pairs.join(after, ["hi", "lo"], "left_anti").isEmpty()
         pairs = after
         if moved:
