@@ -9,7 +9,7 @@ what is left is compared exactly in double precision.
 
 Equal vectors are one class with a weight, so a vector that holds a third of the rows is one row.
 A label that holds a third of them is many blocks; no task holds more than two. Block pairs come
-from an equi-join on the first cell, not from a cross join.
+from an equi-join on cells of the first two directions, not from a cross join.
 """
 
 from __future__ import annotations
@@ -25,9 +25,11 @@ from netdist.llm.common import components, stored, table
 
 COSINE = 0.98
 DIRECTIONS, BLOCK_ROWS, LEAF_ROWS = 4, 1024, 128
+#: Leading directions on whose cells blocks meet: at most 11 cells each, as they are 0.2 wide or wider.
+MEETING = 2
 #: Vectors on which the principal directions are fitted.
 MOST_SAMPLE = 20_000
-_BLOCK = "block long, label int, dim int, reps binary, weights binary, data binary, places binary, low array<double>, high array<double>"
+_BLOCK = "block long, label string, dim int, reps binary, weights binary, data binary, places binary, low array<double>, high array<double>"
 
 
 def principal_directions(classes: DataFrame, k: int = DIRECTIONS) -> dict[int, np.ndarray]:
@@ -74,16 +76,18 @@ def near_duplicates(rows: DataFrame, cosine: float = COSINE) -> DataFrame:
 
     Null labels, null, empty or zero vectors and vectors with null or non-finite components link
     with nothing and keep their own component. Vectors of different dimension never link. Repeated
-    vectors link with each other. An empty table gives no rows; extra columns are not looked at.
+    vectors link with each other, rows of one id too. A row without an id links with nothing and is
+    kept. An empty table gives no rows; extra columns are not looked at.
     """
     spark = rows.sparkSession
     finite = lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(float("inf")))
-    all_rows = rows.select("vec_id", F.col("label").cast("int").alias("label"), F.col("embedding").cast("array<double>").alias("vector"))
-    good = F.col("label").isNotNull() & F.col("vector").isNotNull() & F.forall("vector", finite) & F.exists("vector", lambda x: x != 0)
+    all_rows = rows.select("vec_id", F.col("label").cast("string").alias("label"), F.col("embedding").cast("array<double>").alias("vector"))
+    good = F.col("vec_id").isNotNull() & F.col("label").isNotNull() & F.col("vector").isNotNull() & F.forall("vector", finite) & F.exists("vector", lambda x: x != 0)
     flagged = all_rows.withColumn("good", F.coalesce(good, F.lit(False)))
     classes = stored(flagged.where("good").groupBy("label", "vector").agg(F.min("vec_id").alias("rep"), F.count("*").alias("weight")), "vector-classes")
     directions = spark.sparkContext.broadcast(principal_directions(classes))
-    eps = math.sqrt(2 - 2 * cosine)
+    eps = max(math.sqrt(2 - 2 * cosine), 1e-6)
+    wide = 1.001 * max(eps, 0.2)
 
     def place(v: np.ndarray) -> np.ndarray:
         d = directions.value.get(v.shape[1])
@@ -98,7 +102,7 @@ def near_duplicates(rows: DataFrame, cosine: float = COSINE) -> DataFrame:
                 out.append([int(x) for x in p] + [0] * (DIRECTIONS - len(p)))
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([len(v) for v in batch.column(1).to_pylist()], pa.int32()), *(pa.array([c[k] for c in out], pa.int32()) for k in range(DIRECTIONS))], names=[*batch.schema.names, "dim", *(f"c{k}" for k in range(DIRECTIONS))])
 
-    keyed = classes.select("label", "vector", "rep", "weight").mapInArrow(cells, "label int, vector array<double>, rep long, weight long, dim int, " + ", ".join(f"c{k} int" for k in range(DIRECTIONS)))
+    keyed = classes.select("label", "vector", "rep", "weight").mapInArrow(cells, "label string, vector array<double>, rep long, weight long, dim int, " + ", ".join(f"c{k} int" for k in range(DIRECTIONS)))
     order = ["label", "dim", *(f"c{k}" for k in range(DIRECTIONS)), "rep"]
 
     def cut(batches):
@@ -120,16 +124,24 @@ def near_duplicates(rows: DataFrame, cosine: float = COSINE) -> DataFrame:
         if held:
             yield pa.RecordBatch.from_pylist([block(held)], schema=schema)
 
-    kinds = {"long": pa.int64(), "int": pa.int32(), "binary": pa.binary(), "array<double>": pa.list_(pa.float64())}
+    kinds = {"long": pa.int64(), "int": pa.int32(), "string": pa.string(), "binary": pa.binary(), "array<double>": pa.list_(pa.float64())}
     schema = pa.schema([(x.split()[0], kinds[x.split()[1]]) for x in _BLOCK.split(", ")])
     tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
     blocks = stored(keyed.repartitionByRange(tasks, *order).sortWithinPartitions(*order).mapInArrow(cut, _BLOCK), "vector-blocks")
 
-    side = blocks.select("block", "label", "dim", "low", "high", F.floor(F.col("low")[0] / eps).alias("c"), F.floor(F.col("high")[0] / eps).alias("d"))
-    left = side.select("label", "dim", F.col("block").alias("i"), F.col("low").alias("low_i"), F.col("high").alias("high_i"), F.explode(F.sequence("c", "d")).alias("cell"))
-    right = side.select("label", "dim", F.col("block").alias("j"), F.col("low").alias("low_j"), F.col("high").alias("high_j"), F.explode(F.sequence(F.col("c") - 1, F.col("d") + 1)).alias("cell"))
+    # a pair of blocks meets in each cell that both reach on the first directions, and counts in the first such cell
+    first = lambda box, k: F.floor(F.coalesce(F.try_element_at(box, F.lit(k + 1)), F.lit(0.0)) / wide)
+    side = blocks.select("block", "label", "dim", "low", "high", *(first("low", k).alias(f"c{k}") for k in range(MEETING)), *(first("high", k).alias(f"d{k}") for k in range(MEETING)))
+    left = side.select("label", "dim", F.col("block").alias("i"), F.col("low").alias("low_i"), F.col("high").alias("high_i"), *(F.col(f"c{k}").alias(f"from_i{k}") for k in range(MEETING)), *(F.sequence(f"c{k}", f"d{k}").alias(f"cell{k}") for k in range(MEETING)))
+    right = side.select("label", "dim", F.col("block").alias("j"), F.col("low").alias("low_j"), F.col("high").alias("high_j"), *((F.col(f"c{k}") - 1).alias(f"from_j{k}") for k in range(MEETING)), *(F.sequence(F.col(f"c{k}") - 1, F.col(f"d{k}") + 1).alias(f"cell{k}") for k in range(MEETING)))
+    for k in range(MEETING):
+        left, right = left.withColumn(f"cell{k}", F.explode(f"cell{k}")), right.withColumn(f"cell{k}", F.explode(f"cell{k}"))
     gap = F.aggregate(F.zip_with(F.zip_with("low_i", "high_j", lambda x, y: x - y), F.zip_with("low_j", "high_i", lambda x, y: x - y), lambda x, y: F.greatest(F.lit(0.0), x, y)), F.lit(0.0), lambda s, g: s + g * g)
-    pairs = stored(left.join(right, ["label", "dim", "cell"]).where((F.col("i") <= F.col("j")) & (gap <= eps * eps + 1e-9)).select("i", "j").distinct(), "vector-block-pairs")
+    once = [F.col(f"cell{k}") == F.greatest(f"from_i{k}", f"from_j{k}") for k in range(MEETING)]
+    meeting = left.join(right, ["label", "dim", *(f"cell{k}" for k in range(MEETING))]).where((F.col("i") <= F.col("j")) & (gap <= eps * eps + 1e-9))
+    for test in once:
+        meeting = meeting.where(test)
+    pairs = stored(meeting.select("i", "j"), "vector-block-pairs")
 
     carried = blocks.select(F.col("block").alias("k"), "dim", "reps", "weights", "data", "places")
     sides = pairs.select("i", "j", F.explode(F.array("i", "j")).alias("k")).distinct().join(carried, "k")
@@ -166,7 +178,7 @@ def near_duplicates(rows: DataFrame, cosine: float = COSINE) -> DataFrame:
     labels = components(linked.select(F.col("rep").alias("a"), F.col("root").alias("b")))
     final = classes.join(counts, "rep", "left").join(labels, F.col("rep") == F.col("node"), "left").select("label", "vector", (F.coalesce("n", F.lit(0)) + F.col("weight") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component_id"))
     out = flagged.where("good").join(final, ["label", "vector"]).select("vec_id", "n_links", "component_id").unionByName(flagged.where("not good").select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id")))
-    return out.select("vec_id", "n_links", "component_id", (F.col("vec_id") == F.col("component_id")).alias("kept"))
+    return out.select("vec_id", "n_links", "component_id", F.col("vec_id").eqNullSafe(F.col("component_id")).alias("kept"))
 
 
 def op4_epsilon_grid_order_join(spark: SparkSession, sf_dir: str) -> DataFrame:
