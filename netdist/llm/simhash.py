@@ -202,12 +202,13 @@ def keep_first(docs: DataFrame) -> DataFrame:
     rows = prints.groupBy("fp", "doc_id", "_row").agg(F.count("*").alias("n")).join(labels, F.col("fp") == F.col("node"), "left")
     first = rows.groupBy(F.coalesce("component", "fp").alias("group")).agg(F.min(F.struct(F.isnull("doc_id").alias("no_id"), "doc_id", "_row", "n")).alias("first"))
     first = stored(first.select(F.col("first.doc_id").alias("_first"), F.col("first._row").alias("_first_row"), "first.n"), "simhash-first")
-    marked = docs.withColumn("_row", whole)
-    chosen = lambda some: marked.join(some, marked["doc_id"].eqNullSafe(F.col("_first")) & (marked["_row"] == F.col("_first_row")), "left_semi")
+    mark = max(docs.columns, key=len) + "_row"  # longer than any name of docs, so it clashes with none
+    marked = docs.withColumn(mark, whole)
+    chosen = lambda some: marked.join(some, marked["doc_id"].eqNullSafe(some["_first"]) & (marked[mark] == some["_first_row"]), "left_semi")
     out, repeated = chosen(first.where("n = 1")), first.where("n > 1")
     if not repeated.isEmpty():
-        out = out.unionByName(chosen(repeated).dropDuplicates(["doc_id", "_row"]))
-    return out.select(*docs.columns)
+        out = out.unionByName(chosen(repeated).dropDuplicates(["doc_id", mark]))
+    return out.drop(mark)
 
 
 def op2_simhash_gray_index(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -8,7 +8,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from netdist.llm import decontamination, embeddings, packing, pii, recompression, secrets, sharding, simhash, suffix_intervals, toxicity
+from netdist.llm import common, decontamination, embeddings, packing, pii, recompression, secrets, sharding, simhash, suffix_intervals, toxicity
 from netdist.llm.common import components
 from tests.llm.fixtures import SCHEMA, corpus, edge_frame, frame
 
@@ -492,6 +492,29 @@ def test_components_of_a_path_and_a_star(spark):
     assert components(spark.createDataFrame([], "a long, b long")).count() == 0
 
 
+def test_components_with_hubs_on_both_sides(spark, monkeypatch):
+    monkeypatch.setattr(common, "HUB_EDGES", 3)
+    monkeypatch.setattr(common, "MOST_HUBS", 1 << 40)
+    rng = random.Random(4)
+    edges = [(500, k) for k in range(50)] + [(k, 900) for k in range(60, 120)] + [(500, 900), (500, 900)] + [(rng.randint(200, 400), rng.randint(200, 400)) for _ in range(150)]
+    root = {x: x for e in edges for x in e}
+    for _ in root:
+        for a, b in edges:
+            root[a] = root[b] = min(root[a], root[b])
+    got = {r.node: r.component for r in components(spark.createDataFrame(edges, "a long, b long")).collect()}
+    assert got == {x: r for x, r in root.items() if x != r}
+
+
+def test_op4_on_awkward_rows_and_empty_tables(spark):
+    schema = "vec_id long, embedding array<float>, label string, rep string, n_links int, cell0 int, good string, dim string"
+    v, w = [1.0, 0.0, 0.0], [0.0, 1.0, 0.0]
+    rows = [(i, x, lab, None, 1, None, "no", "x") for i, x, lab in ((None, v, "a"), (None, w, "b"), (1, v, "a"), (2, v, "a"), (2, v, "a"), (3, None, "a"), (4, v, None), (5, w, "a"), (6, w, "long name"), (7, [0.01, 1.0, 0.0], "long name"), (8, [1.0], "a"))]
+    got = sorted((r.vec_id or 0, r.n_links, r.component_id or 0, r.kept) for r in embeddings.near_duplicates(spark.createDataFrame(rows, schema)).collect())
+    alone = [(0, 0, 0, True), (0, 0, 0, True), (3, 0, 3, True), (4, 0, 4, True), (5, 0, 5, True), (8, 0, 8, True)]
+    assert got == sorted([*alone, (1, 2, 1, True), (2, 2, 1, False), (2, 2, 1, False), (6, 1, 6, True), (7, 1, 6, False)])
+    assert embeddings.near_duplicates(spark.createDataFrame([], schema)).count() == 0
+
+
 CASES = {
     "pii": pii.extract,
     "simhash": simhash.near_duplicates,
@@ -542,3 +565,21 @@ def test_pipeline_stages_keep_columns(spark, tmp_path):
             before, docs = docs, spark.read.parquet(str(tmp_path / str(k)))
             assert 0.5 * before.count() < docs.count() <= before.count()
     assert corpus_pipeline.run(spark, d).count() == out.count() > 0
+
+
+def test_pipeline_stages_on_awkward_rows_and_empty_tables(spark, tmp_path):
+    """Rows without id or text, repeated rows, columns with names used inside, and no rows at all."""
+    import corpus_pipeline
+
+    spark.createDataFrame([(1, 0), (2, 1), (None, 1), (2, None)], "doc_id long, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    spark.createDataFrame([(1, "a benchmark text of its own", 0), (None, None, None)], BENCH).write.parquet(str(tmp_path / "benchmark.parquet"))
+    names = ["_row", "_first", "_first_row", "fp", "rep", "n", "key", "toxic", "bucket", "length", "group"]
+    wide = edge_frame(spark).select("*", *(F.lit(7).alias(x) for x in names))
+    for rows in (wide, wide.limit(0)):
+        docs = rows
+        for name, stage in corpus_pipeline.STAGES[:-1]:
+            docs = common.stored(stage(spark, docs, str(tmp_path)), name)
+            assert docs.schema.names == wide.schema.names
+        ids = sorted(r.doc_id or 0 for r in docs.collect())
+        packed = {r.doc_id for r in corpus_pipeline.STAGES[-1][1](spark, docs, str(tmp_path)).collect()}
+        assert (ids, packed) == (([0, 1, 2, 3], {None, 1, 2, 3}) if rows is wide else ([], set()))
