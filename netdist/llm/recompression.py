@@ -38,6 +38,8 @@ SAMPLE, HOT, MOST_HOT = 64, 64, 100_000
 MARGIN = 1
 #: Different surroundings of one anchor that go to one task; an anchor with more is exploded.
 MOST_WAYS = 200_000
+#: About so many surroundings are compared in one task; their windows are what a worker's memory holds.
+ROWS_PER_TASK = 25_000
 _FAR = np.int64(1) << 40
 _ANCHOR = "doc_id long, key int, g long, c long, at int"
 
@@ -260,7 +262,7 @@ def covered(keyed: DataFrame) -> DataFrame:
         windows = stored(windows, "repeat-windows")
         many, windows = windows.where("many"), windows.where("not many")
     tasks = int(keyed.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    tasks = max(tasks, open_.count() // 100_000)
+    tasks = max(tasks, open_.count() // ROWS_PER_TASK)
     single = windows.withColumn("task", F.pmod(F.xxhash64("g"), F.lit(tasks)).cast("int")).groupBy("task").applyInArrow(_judge, "doc_id long, key int, a int, b int")
     if many is not None:
         each = many.select("doc_id", "key", "g", "first", "shift", F.posexplode("hashes").alias("k", "h")).select("doc_id", "key", "g", (F.col("shift") + F.col("k")).alias("o"), "h", (F.col("first") + F.col("k")).alias("a"))
