@@ -10,7 +10,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, functions as F
 
-from netdist.plans.executor import Csr, csr, dealt, local_rows, reach
+from netdist.plans.executor import Csr, csr, dealt, fanned, local_rows, reach
 from netdist.sources.networks import RoadGraph
 
 #: Rounds after which the lineage of the wave executor is cut.
@@ -24,11 +24,18 @@ def distances(g: RoadGraph, sources: DataFrame, attr: str, direction: str = "fro
     after its size is checked. Unreachable nodes have no row.
     """
 
-    def run(c: Csr, rows):
-        arcs = c.out if direction == "from" else c.back
-        return [(r["s"], int(c.ids[v]), int(d)) for r in rows for v, d in reach(arcs, c.at(r["s"])).items()]
+    shared = (graph or csr(g, attr)).sent(g.nodes.sparkSession)
+
+    def run(frames):
+        c = shared.value
+        for f in frames:
+            for s in f["s"].tolist():  # a frame for each source: one reaches as many rows as the graph has nodes
+                d = c.costs(c.at(s), direction)
+                at = np.flatnonzero(np.isfinite(d))
+                for part in np.array_split(at, -(-len(at) // 100_000)):
+                    yield pd.DataFrame({"s": np.full(len(part), s, np.int64), "node_id": c.ids[part], "d": d[part].astype(np.int64)})
 
-    return local_rows(dealt(sources.select("s"), "s"), graph or csr(g, attr), run, "s long, node_id long, d long")
+    return fanned(dealt(sources.select("s"), "s").mapInPandas(run, "s long, node_id long, d long"))
 
 
 def waves(g: RoadGraph, sources: DataFrame, attr: str, direction: str = "from", limit: float | None = None) -> DataFrame:

@@ -6,21 +6,23 @@ from pyspark.sql import DataFrame, functions as F
 
 from netdist.operators import blocks
 from netdist.operators.distances import distances, waves
+from netdist.plans.executor import Csr, fanned
 from netdist.sources.networks import RoadGraph
 
 
-def long_form(g: RoadGraph, refs: DataFrame, attr: str, direction: str = "to", executor: str = "local", batch: int | None = None) -> DataFrame:
+def long_form(g: RoadGraph, refs: DataFrame, attr: str, direction: str = "to", executor: str = "local", batch: int | None = None, graph: Csr | None = None) -> DataFrame:
     """(node_id, ref_ix, d): cost from each node to each reference (``to``) or back (``from``).
 
-    batch: references handled at a time, which bounds the state when only few nodes keep vectors.
+    graph: the arcs in memory where the caller has them (executor ``local``). batch: references handled at a time, which bounds the state when only few nodes keep vectors.
     """
     build = {"local": distances, "waves": waves, "frontier": waves, "blocks": blocks.distances}[executor]
+    more = {} if graph is None else {"graph": graph}
     parts = [refs] if not batch else [refs.where(F.floor(F.col("ref_ix") / batch) == i) for i in range(-(-refs.count() // batch))]
     out = None
     for part in parts:
-        d = build(g, part.select(F.col("node_id").alias("s")), attr, direction).join(F.broadcast(part.select("ref_ix", F.col("node_id").alias("s"))), "s").select("node_id", "ref_ix", "d")
+        d = build(g, part.select(F.col("node_id").alias("s")), attr, direction, **more).join(F.broadcast(part.select("ref_ix", F.col("node_id").alias("s"))), "s").select("node_id", "ref_ix", "d")
         out = d if out is None else out.unionByName(d)
-    return out
+    return fanned(out)
 
 
 def vectors(long: DataFrame, k: int, name: str = "fwd") -> DataFrame:

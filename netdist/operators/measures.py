@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, functions as F
 
+from netdist.plans.executor import fanned
+
 
 def accessed(results: DataFrame) -> DataFrame:
     return results.agg(F.sum("accessed_total").alias("accessed_total"), F.avg("accessed_total").alias("accessed_mean"), F.sum("accessed_surround").alias("accessed_surround"), F.sum("accessed_forward").alias("accessed_forward"))
@@ -48,7 +50,8 @@ def accessed_closed(from_start: DataFrame, queries: DataFrame, to_target: DataFr
 
     from_start: s, node_id, d; to_target: t, node_id, h (missing rows: bound 0).
     """
-    goal = from_start.select("s", F.col("node_id").alias("t"), F.col("d").alias("goal"))
-    rows = queries.join(goal, ["s", "t"]).join(from_start, "s").where(F.col("d") <= F.col("goal"))
-    rows = rows.join(to_target, ["t", "node_id"], "left")
-    return rows.groupBy("qid").agg(F.count_if(F.col("d") + F.coalesce("h", F.lit(0)) <= F.col("goal") + F.lit(1e-9)).alias("accessed"))
+    goal = from_start.select("s", F.col("node_id").alias("t"), F.col("d").alias("goal")).join(F.broadcast(queries), ["s", "t"])
+    # starts and targets meet at nodes, so only labels of single ends travel; the few queries are broadcast
+    ahead = to_target.where("t is not null").groupBy("node_id").agg(F.map_from_entries(F.collect_list(F.struct("t", "h"))).alias("ahead"))
+    rows = fanned(from_start).join(fanned(ahead), "node_id", "left").join(F.broadcast(goal), "s").where(F.col("d") <= F.col("goal"))
+    return rows.groupBy("qid").agg(F.count_if(F.col("d") + F.coalesce(F.col("ahead")[F.col("t")], F.lit(0)) <= F.col("goal") + F.lit(1e-9)).alias("accessed"))
