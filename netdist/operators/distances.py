@@ -41,10 +41,15 @@ def distances(g: RoadGraph, sources: DataFrame, attr: str, direction: str = "fro
 def waves(g: RoadGraph, sources: DataFrame, attr: str, direction: str = "from", limit: float | None = None) -> DataFrame:
     """The same by rounds of joins, for graphs that no worker holds.
 
-    Each round relaxes the arcs of the labels that just improved; arcs are repartitioned once by
-    their tail and stay so. limit bounds the cost. Rounds end when nothing improves.
+    Where nodes have positions a round carries labels through whole cells of the graph, so rounds
+    follow cells. Without positions each round relaxes the arcs of the labels that just improved;
+    arcs are repartitioned once by their tail and stay so. limit bounds the cost. Rounds end when
+    nothing improves.
     """
-    spark = g.nodes.sparkSession
+    if "x" in g.nodes.columns:
+        from netdist.operators import blocks
+
+        return blocks.distances(g, sources, attr, direction, limit)
     arcs = (g if direction == "from" else g.reverse()).attr(attr).repartition("src").cache()
     settled = cut(sources.select("s", F.col("s").alias("node_id"), F.lit(0).cast("long").alias("d")))
     open_, rounds = settled, 0
@@ -85,10 +90,9 @@ def cut(df: DataFrame) -> DataFrame:
 
 
 def floyd(g: RoadGraph, attr: str, most: int = 2_000) -> DataFrame:
-    """All-pairs distances by the cubic recurrence, in one task, for at most ``most`` nodes."""
-    n = g.nodes.count()
-    if n > most:
-        raise ValueError(f"all pairs of {n} nodes: use waves with every node as a source")
+    """All-pairs distances: up to ``most`` nodes by the cubic recurrence in one task, beyond by a search from every node."""
+    if g.nodes.count() > most:
+        return distances(g, g.nodes.select(F.col("node_id").alias("s")), attr)
     arcs = g.attr(attr).select(F.lit(0).alias("one"), "src", "dst", "w").unionByName(g.nodes.select(F.lit(0).alias("one"), F.col("node_id").alias("src"), F.col("node_id").alias("dst"), F.lit(0).cast("long").alias("w")))
 
     def close(frame: pd.DataFrame) -> pd.DataFrame:

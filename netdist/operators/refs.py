@@ -4,9 +4,11 @@ from __future__ import annotations
 
 from itertools import combinations
 
+import numpy as np
 from pyspark.sql import DataFrame, Window, functions as F
 
 from netdist.functions.hashing import md5_order
+from netdist.plans.executor import Csr, csr, dealt, local_rows
 from netdist.sources.networks import RoadGraph
 
 #: Nodes up to which coverage is solved exactly.
@@ -68,6 +70,56 @@ def covered_pairs(dist: DataFrame) -> DataFrame:
     return a.join(b, "r").where("s < t").join(c, ["s", "t"]).where(F.col("d") == F.abs(F.col("ds") - F.col("dt"))).select("r", "s", "t")
 
 
+def covered_counts(g: RoadGraph, attr: str, graph: Csr | None = None) -> DataFrame:
+    """(r, pairs): how many of covered_pairs each node has, one search a node instead of all triples.
+
+    With costs above zero that are the same both ways, r predicts the pair s, t where one end lies
+    on a shortest path from r to the other, so the pairs of r are the ancestors of all nodes in the
+    graph of its shortest paths. Ancestors are sets of bits by rank, right where paths tie.
+    """
+
+    def run(c: Csr, rows):
+        out = []
+        for row in rows:
+            d = c.costs(c.at(row["s"]))
+            order = np.argsort(d, kind="stable")[: int(np.isfinite(d).sum())].tolist()
+            rank, above, pairs, cost = {v: i for i, v in enumerate(order)}, [], 0, d.tolist()
+            for v in order:
+                up = 0
+                for u, w in c.back[v]:
+                    if cost[u] + w == cost[v]:
+                        up |= above[rank[u]] | 1 << rank[u]
+                above.append(up)
+                pairs += up.bit_count()
+            if pairs:
+                out.append((row["s"], pairs))
+        return out
+
+    return local_rows(dealt(g.nodes.select(F.col("node_id").alias("s")), "s"), graph or csr(g, attr), run, "r long, pairs long")
+
+
+def covered_by_sets(g: RoadGraph, graph: Csr, vectors: dict[str, np.ndarray]) -> DataFrame:
+    """(name, pairs): pairs of nodes that at least one reference of each set predicts, on a symmetric graph.
+
+    vectors: by name the costs from every node (rows, in the order of graph.ids) to the set's references.
+    """
+
+    def run(x, rows):
+        c, of = x
+        out = []
+        for row in rows:
+            s = c.at(row["s"])
+            d = c.costs(s)
+            for name, v in of.items():
+                with np.errstate(invalid="ignore"):
+                    hit = (np.abs(v[s + 1 :] - v[s]) == d[s + 1 :, None]).any(axis=1)
+                out.append((name, int((hit & np.isfinite(d[s + 1 :])).sum())))
+        return out
+
+    found = local_rows(dealt(g.nodes.select(F.col("node_id").alias("s")), "s"), (graph, vectors), run, "name string, pairs long")
+    return found.groupBy("name").agg(F.sum("pairs").alias("pairs"))
+
+
 def coverage_sets(dist: DataFrame) -> dict[int, set]:
     """Pairs that each node predicts, on the driver: for graphs of at most MOST_EXACT nodes."""
     if dist.select("s").distinct().count() > MOST_EXACT:
