@@ -23,6 +23,8 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 from netdist.llm.common import table
 
 CAPACITY, END_ID, ROWS_PER_BUCKET = 2048, 1, 4000
+#: Rows whose ids a tokenising task holds and hands on together.
+ROWS_AT_ONCE = 500
 #: Cost of a piece of n tokens: LINEAR * n + QUADRATIC * n * n (a block of attention).
 LINEAR, QUADRATIC = 1.0, 1.0 / 2048
 
@@ -136,7 +138,7 @@ def pack(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = END
 
     def tokenise(batches):
         encode = tokenizer(path)
-        for batch in batches:
+        for batch in (whole.slice(at, ROWS_AT_ONCE) for whole in batches for at in range(0, whole.num_rows, ROWS_AT_ONCE)):
             out: dict[str, list] = {k: [] for k in ("bucket", "doc_id", "start", "length", "crc", "doc_tokens", "ids")}
             for bucket, doc, text in zip(*(c.to_pylist() for c in batch.columns)):
                 ids = np.array([*(encode(text) if text else ()), end_id], dtype="<u4")
