@@ -8,6 +8,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window, functions as F
 
 from netdist.functions.hashing import md5_order
+from netdist.operators import ancestors
 from netdist.plans.executor import Csr, csr, dealt, local_rows
 from netdist.sources.networks import RoadGraph
 
@@ -71,31 +72,35 @@ def covered_pairs(dist: DataFrame) -> DataFrame:
 
 
 def covered_counts(g: RoadGraph, attr: str, graph: Csr | None = None) -> DataFrame:
-    """(r, pairs): how many of covered_pairs each node has, one search a node instead of all triples.
+    """(r, pairs): how many of covered_pairs each node has, without the triples.
 
     With costs above zero that are the same both ways, r predicts the pair s, t where one end lies
     on a shortest path from r to the other, so the pairs of r are the ancestors of all nodes in the
-    graph of its shortest paths. Ancestors are sets of bits by rank, right where paths tie.
+    graph of its shortest paths.
     """
-
-    def run(c: Csr, rows):
-        out = []
-        for row in rows:
-            d = c.costs(c.at(row["s"]))
-            order = np.argsort(d, kind="stable")[: int(np.isfinite(d).sum())].tolist()
-            rank, above, pairs, cost = {v: i for i, v in enumerate(order)}, [], 0, d.tolist()
-            for v in order:
-                up = 0
-                for u, w in c.back[v]:
-                    if cost[u] + w == cost[v]:
-                        up |= above[rank[u]] | 1 << rank[u]
-                above.append(up)
-                pairs += up.bit_count()
-            if pairs:
-                out.append((row["s"], pairs))
-        return out
-
-    return local_rows(dealt(g.nodes.select(F.col("node_id").alias("s")), "s"), graph or csr(g, attr), run, "r long, pairs long")
+    c = graph or csr(g, attr)
+    if ancestors.fits(c):
+        return ancestors.counted(g.nodes.sparkSession, c)
+    return local_rows(dealt(g.nodes.select(F.col("node_id").alias("s")), "s"), c, _counts_by_search, "r long, pairs long")
+
+
+def _counts_by_search(c: Csr, rows: list[dict]) -> list[tuple[int, int]]:
+    """One search a source; ancestors are sets of bits by rank, right where paths tie."""
+    out = []
+    for row in rows:
+        d = c.costs(c.at(row["s"]))
+        order = np.argsort(d, kind="stable")[: int(np.isfinite(d).sum())].tolist()
+        rank, above, pairs, cost = {v: i for i, v in enumerate(order)}, [], 0, d.tolist()
+        for v in order:
+            up = 0
+            for u, w in c.back[v]:
+                if cost[u] + w == cost[v]:
+                    up |= above[rank[u]] | 1 << rank[u]
+            above.append(up)
+            pairs += up.bit_count()
+        if pairs:
+            out.append((row["s"], pairs))
+    return out
 
 
 def covered_by_sets(g: RoadGraph, graph: Csr, vectors: dict[str, np.ndarray]) -> DataFrame:
